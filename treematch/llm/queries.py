@@ -2,14 +2,34 @@
 
 from __future__ import annotations
 
-from . import exact_dedup
+from pyspark.sql import functions as F
+
+from . import byte_bpe, exact_dedup, mixing, quality_rules, simhash_dedup
 from .common import table
 
 
+def op2_quality_rules(spark, sf_dir):
+    return quality_rules.classify(table(spark, sf_dir, "documents"))
+
+
+def op4_byte_bpe(spark, sf_dir):
+    return byte_bpe.digests(table(spark, sf_dir, "documents"))
+
+
+def op6_simhash_dedup(spark, sf_dir):
+    return simhash_dedup.classify(table(spark, sf_dir, "documents"))
+
+
 def op7_exact_dedup(spark, sf_dir):
     return exact_dedup.classify(table(spark, sf_dir, "documents"))
 
 
+def op10_source_mixing(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")
+    mixed = mixing.select(docs, mixing.PRODUCTION)
+    return mixed.select("doc_id", F.col("__domain").alias("domain"), F.col("__lang").alias("lang"), F.col("__source").alias("source"), F.col("__epoch").alias("epoch"), mixing.word_count(F.col("text")).alias("n_tokens"))
+
+
 OP7_SQL = """
 WITH t AS (SELECT doc_id, regexp_replace(coalesce(text, ''), '[\\x20\\x09-\\x0D]', '', 'g') AS n, length(coalesce(text, '')) AS c FROM documents),
 g AS (SELECT *, first_value(doc_id) OVER (PARTITION BY n ORDER BY c DESC, doc_id) AS keep_id, count(*) OVER (PARTITION BY n) AS group_size FROM t)
@@ -18,7 +38,7 @@ SELECT doc_id, keep_id, group_size, doc_id = keep_id AS kept, sha256(n) AS text_
 
 
 def queries():
-    return {f.__name__: f for f in (op7_exact_dedup,)}
+    return {f.__name__: f for f in (op2_quality_rules, op4_byte_bpe, op6_simhash_dedup, op7_exact_dedup, op10_source_mixing)}
 
 
 def oracle_sql():
