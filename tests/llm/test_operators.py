@@ -338,7 +338,7 @@ def test_blocks_reach_aliases_but_not_explicit_allows(spark):
 
 
 def test_toxicity_held_out(spark):
-    d, labels = table(spark, "documents", "/root/testdata/sf0.01"), table(spark, "labels", "/root/testdata/sf0.01")
+    d, labels = table(spark, "documents", "/root/testdata/sf0.1"), table(spark, "labels", "/root/testdata/sf0.1")
     got = toxicity.classify(d.union(docs(spark, [None, ""]).withColumn("doc_id", F.col("doc_id") + 10**6)), labels)
     m = got.where("held_out").join(labels, "doc_id").collect()
     hits = sum(r.predicted == 1 and r.toxic == 1 for r in m)

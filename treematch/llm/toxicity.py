@@ -1,6 +1,6 @@
 """Toxicity by a classifier with a counterfactual penalty.
 
-A text's features are its distinct words, lower-cased, hashed into ``DIM`` buckets.  A logistic model is fitted on the
+A text's features are its distinct words, lower-cased, and their first 4 to 7 characters, hashed into ``DIM`` buckets.  A logistic model is fitted on the
 driver to a bounded sample of labelled rows (``max_rows``, chosen by a hash of the id) whose feature lists are made on
 the executors.  For labelled sentences that name a group, a copy is made with the identity term replaced by another of
 its kind; the loss adds ``penalty`` times the squared difference of the two scores, so that a group's mere mention
@@ -24,7 +24,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.functions import arrow_udf
 
 DIM = 1 << 18
-MAX_ROWS = 20_000
+STEMS = (4, 5, 6, 7)
+MAX_ROWS = 12_000
 
 # Identity terms by kind; a term is swapped for the others of its kind.
 IDENTITY = (
@@ -40,8 +41,11 @@ _TRIM = b".,;:!?\"'()[]{}|*#$%&<>-"
 _SENTENCE = re.compile(r"[^.!?\n]+[.!?\n]*")
 
 
-def _bucket(word: bytes) -> int:
-    return xxhash.xxh32_intdigest(word) & (DIM - 1)
+def _buckets(word: bytes) -> tuple[int, ...]:
+    """The word itself and, for longer ones, its beginnings: inflections and compounds share them."""
+    text = word.decode("utf-8", "ignore")
+    parts = [word, *(b"^" + text[:n].encode() for n in STEMS if len(text) >= n)]
+    return tuple(xxhash.xxh32_intdigest(x) & (DIM - 1) for x in parts)
 
 
 class Features:
@@ -57,10 +61,10 @@ class Features:
         for w in set(text.lower().encode("utf-8", "surrogatepass").split()):
             k = kept.get(w)
             if k is None:
-                if len(kept) > 500_000:
+                if len(kept) > 200_000:
                     kept.clear()
-                k = kept[w] = _bucket(w.strip(_TRIM))
-            out.add(k)
+                k = kept[w] = _buckets(w.strip(_TRIM))
+            out.update(k)
         return np.fromiter(out, np.int32, len(out))
 
 
@@ -112,14 +116,17 @@ def _flat(rows) -> tuple[np.ndarray, np.ndarray]:
     return (np.concatenate([np.asarray(r, np.int64) for r in rows]) if len(rows) else np.array([], np.int64)), np.repeat(np.arange(len(rows)), sizes)
 
 
-def fit(rows, labels, pairs=(), penalty: float = 4.0, l1: float = 2e-3, steps: int = 400, rate: float = 2.0, support: int = 3) -> Model:
+def fit(rows, labels, pairs=(), penalty: float = 4.0, l1: float = 5e-4, steps: int = 300, rate: float = 2.0, support: int = 3, screen: float = 2.0) -> Model:
     """Proximal gradient descent with momentum on the mean logistic loss, plus ``penalty`` times the mean squared
-    difference of the scores of ``pairs``.  Buckets seen in under ``support`` rows take no part."""
+    difference of the scores of ``pairs``.  Buckets seen in under ``support`` rows, or whose share of
+    toxic rows is within ``screen`` standard deviations of chance, take no part."""
     y = np.asarray(labels, float)
     if not len(y) or y.min() == y.max():
         return Model({}, -30.0 if not len(y) or y.max() == 0 else 30.0)
     at, of = _flat(rows)
-    seen = np.bincount(at, minlength=DIM) >= support
+    all_, of_toxic, share = np.bincount(at, minlength=DIM), np.bincount(at, y[of], DIM), y.mean()
+    z = (of_toxic - all_ * share) / np.sqrt(np.maximum(all_ * share * (1 - share), 1e-12))
+    seen = (all_ >= support) & (np.abs(z) >= screen)
     a_at, a_of = _flat([p[0] for p in pairs])
     b_at, b_of = _flat([p[1] for p in pairs])
     used = np.unique(np.concatenate([np.flatnonzero(seen), a_at, b_at]))
