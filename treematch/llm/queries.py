@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import corpus_pipeline
 from pyspark.sql import functions as F
 
-from . import byte_bpe, chat_format, exact_dedup, mixing, quality_rules, simhash_dedup, token_counts, toxicity, url_filter
+from . import byte_bpe, chat_format, exact_dedup, mixing, quality_rules, simhash_dedup, substring_dedup, token_counts, toxicity, url_filter
 from .common import table
 
 
@@ -42,6 +43,10 @@ def op8_token_counts(spark, sf_dir):
     return token_counts.count(table(spark, sf_dir, "documents"))
 
 
+def op9_substring_dedup(spark, sf_dir):
+    return substring_dedup.classify(table(spark, sf_dir, "documents"))
+
+
 def op10_source_mixing(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")
     mixed = mixing.select(docs, mixing.PRODUCTION)
@@ -96,12 +101,25 @@ FROM q LEFT JOIN fit ON fit.page_id = q.page_id AND fit.url = q.url
 """
 
 
-QUERIES = (op1_chat_format, op2_quality_rules, op3_url_filter, op4_byte_bpe, op5_toxicity, op6_simhash_dedup, op7_exact_dedup, op8_token_counts, op10_source_mixing)
+OP9_SQL = """
+WITH d AS (SELECT doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS w FROM documents),
+s AS (SELECT doc_id, unnest(generate_series(1, len(w) - 49)) AS i, w FROM d WHERE len(w) >= 50),
+h AS (SELECT doc_id, i, md5(array_to_string(w[i : i + 49], ' ')) AS h FROM s),
+f AS (SELECT h, min(doc_id) AS first FROM h GROUP BY h),
+hit AS (SELECT doc_id, list(i) AS starts FROM h JOIN f USING (h) WHERE first < doc_id GROUP BY doc_id),
+gone AS (SELECT DISTINCT doc_id, i + k AS j FROM (SELECT doc_id, unnest(starts) AS i FROM hit), (SELECT unnest(generate_series(0, 49)) AS k)),
+lost AS (SELECT doc_id, list(j) AS js FROM gone GROUP BY doc_id)
+SELECT d.doc_id, len(w)::BIGINT AS n_words, coalesce(len(js), 0)::BIGINT AS n_removed,
+  sha256(array_to_string(list_filter(list_transform(generate_series(1, len(w)), lambda j: CASE WHEN list_contains(coalesce(js, []), j) THEN NULL ELSE w[j] END), lambda x: x IS NOT NULL), ' ')) AS kept_sha256
+FROM d LEFT JOIN lost ON lost.doc_id = d.doc_id
+"""
+
+QUERIES = (op1_chat_format, op2_quality_rules, op3_url_filter, op4_byte_bpe, op5_toxicity, op6_simhash_dedup, op7_exact_dedup, op8_token_counts, op9_substring_dedup, op10_source_mixing)
 
 
 def queries():
-    return {f.__name__: f for f in QUERIES}
+    return {f.__name__: f for f in QUERIES} | {"pipeline": corpus_pipeline.run}
 
 
 def oracle_sql():
-    return {"op1_chat_format": OP1_SQL, "op3_url_filter": OP3_SQL, "op7_exact_dedup": OP7_SQL}
+    return {"op1_chat_format": OP1_SQL, "op3_url_filter": OP3_SQL, "op7_exact_dedup": OP7_SQL, "op9_substring_dedup": OP9_SQL} | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})
