@@ -7,7 +7,8 @@ extends the array, and after an edit the array is recomputed from the edit until
 consecutive places as the longest token has bytes, from where on it must stay equal.
 
 Texts are first cut by the pre-token pattern; each match is encoded on its own, as the merge procedure of the public
-tokenizer libraries does.  Encodings of short pre-tokens are kept in a bounded table per worker process.
+tokenizer libraries does.  The last
+tokens of short prefixes are shared by all pre-tokens of a worker process, and encodings kept, in bounded tables.
 
 Cases: null text counts as empty and has no tokens; lone surrogates cannot occur in Spark strings; control-token
 strings in a text are ordinary text; repeated rows each get their row; an empty table gives no rows.
@@ -17,6 +18,7 @@ from __future__ import annotations
 
 import base64
 import functools
+from itertools import chain
 
 import numpy as np
 from treematch import _tokenizer_assets
@@ -26,7 +28,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import arrow_udf
 
-KEEP, KEEP_LENGTH = 300_000, 64
+KEEP, KEEP_LENGTH = 200_000, 64
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -35,7 +37,7 @@ def read_ranks(path: str) -> dict[bytes, int]:
 
 
 class Vocabulary:
-    """Ranks, their last merges, and the memoised border test."""
+    """Ranks, their last merges, and the memoised border test.  A pair of tokens is one number, ``a << 32 | b``."""
 
     def __init__(self, ranks: dict[bytes, int]):
         self.ranks = ranks
@@ -43,13 +45,19 @@ class Vocabulary:
         self.token = [b""] * self.size
         for b, r in ranks.items():
             self.token[r] = b
+        self.lengths = list(map(len, self.token))
         self.longest = max(map(len, ranks), default=1)
-        self.halves: list[tuple[int, int] | None] = [None] * self.size
-        self._clear: dict[tuple[int, int], bool] = {}
-        by_length = sorted(ranks.items(), key=lambda x: len(x[0]))
-        for b, r in by_length:
+        self.joined: dict[int, int] = {}
+        for b, r in ranks.items():
+            for cut in range(1, len(b)):
+                left, right = ranks.get(b[:cut]), ranks.get(b[cut:])
+                if left is not None and right is not None:
+                    self.joined[left << 32 | right] = r
+        self.left, self.right = [-1] * self.size, [-1] * self.size
+        self._clear: dict[int, bool] = {}
+        for b, r in sorted(ranks.items(), key=lambda x: len(x[0])):
             if len(b) > 1:
-                self.halves[r] = self._last_merge(b, r)
+                self.left[r], self.right[r] = self._last_merge(b, r)
 
     def _last_merge(self, b: bytes, r: int) -> tuple[int, int]:
         """The border of the last merge that makes the token: the only one whose sides stay apart without it."""
@@ -59,32 +67,33 @@ class Vocabulary:
                 return left, right
         raise ValueError(f"token {r} cannot be merged from smaller ones")
 
-    def _apart(self, a: int, b: int, whole: int | None = None) -> bool:
-        """Whether merging ``token[a] + token[b]`` never joins anything across their border.
+    def _apart(self, a: int, b: int, limit: int) -> bool:
+        """Whether the merges of ranks under ``limit`` never join anything across the border of a and b.
 
         Undo the later of the two sides' last merges until both sides at the border are single bytes; at each step
         the pair at the border must not be a token that would have been merged before the merge just undone.
-        ``whole`` is a token to leave out of account: the pair itself.
         """
-        ranks, token, halves = self.ranks, self.token, self.halves
-        limit = self.size if whole is None else whole
+        joined, left, right = self.joined, self.left, self.right
         while True:
-            joined = ranks.get(token[a] + token[b])
-            if joined is not None and joined < limit:
+            whole = joined.get(a << 32 | b)
+            if whole is not None and whole < limit:
                 return False
-            if halves[a] is None and halves[b] is None:
-                return True
-            if halves[b] is None or (halves[a] is not None and a > b):
-                limit, a = a, halves[a][1]
+            into_a, into_b = right[a], left[b]
+            if into_b < 0 or (into_a >= 0 and a > b):
+                if into_a < 0:
+                    return True
+                limit, a = a, into_a
             else:
-                limit, b = b + 1, halves[b][0]
+                limit, b = b + 1, into_b
 
     def clear(self, a: int, b: int) -> bool:
-        known = self._clear.get((a, b))
+        """Whether token b may follow token a in an encoding."""
+        key = a << 32 | b
+        known = self._clear.get(key)
         if known is None:
-            if len(self._clear) > 1_000_000:
+            if len(self._clear) > 500_000:
                 self._clear.clear()
-            known = self._clear[(a, b)] = self._apart(a, b)
+            known = self._clear[key] = self._apart(a, b, self.size)
         return known
 
 
@@ -134,33 +143,63 @@ class PrefixTable:
         return out[::-1]
 
 
+class Prefixes(dict):
+    """The last token of every prefix asked for, shared by all pre-tokens of a process.
+
+    A prefix asks only for those before its candidate last tokens, longest token first, so few prefixes are touched.
+    """
+
+    def __init__(self, vocabulary: Vocabulary):
+        self.vocabulary = vocabulary
+
+    def __missing__(self, data: bytes) -> int:
+        v, end = self.vocabulary, len(data)
+        get = v.ranks.get
+        for start in range(max(0, end - v.longest), end):
+            t = get(data[start:])
+            if t is not None and (start == 0 or v.clear(self[data[:start]], t)):
+                self[data] = t
+                return t
+        raise ValueError("a byte is not in the vocabulary")
+
+
+class Pieces(dict):
+    """Token ids by pre-token, filled on first sight; pre-tokens over ``KEEP_LENGTH`` bytes are not stored."""
+
+    def __init__(self, vocabulary: Vocabulary):
+        self.vocabulary, self.prefixes = vocabulary, Prefixes(vocabulary)
+
+    def __missing__(self, text: str) -> tuple[int, ...]:
+        data = text.encode("utf-8", "surrogatepass")
+        if len(data) > KEEP_LENGTH:
+            whole = self.vocabulary.ranks.get(data)
+            return (whole,) if whole is not None else tuple(PrefixTable(self.vocabulary, data).tokens())
+        prefixes, lengths, out, end = self.prefixes, self.vocabulary.lengths, [], len(data)
+        while end:
+            t = prefixes[data[:end]]
+            out.append(t)
+            end -= lengths[t]
+        if len(self) >= KEEP:
+            self.clear()
+        if len(prefixes) >= KEEP:
+            prefixes.clear()
+        out.reverse()
+        found = self[text] = tuple(out)
+        return found
+
+
 class Codec:
     """Encodes and decodes texts with one vocabulary and one pre-token pattern."""
 
     def __init__(self, ranks: dict[bytes, int], pattern: str):
         self.vocabulary, self.pattern = Vocabulary(ranks), regex.compile(pattern)
-        self._kept: dict[str, tuple[int, ...]] = {}
+        self.pieces = Pieces(self.vocabulary)
 
     def piece(self, text: str) -> tuple[int, ...]:
-        found = self._kept.get(text)
-        if found is None:
-            data = text.encode("utf-8", "surrogatepass")
-            whole = self.vocabulary.ranks.get(data)
-            found = (whole,) if whole is not None else tuple(PrefixTable(self.vocabulary, data).tokens())
-            if len(text) <= KEEP_LENGTH:
-                if len(self._kept) >= KEEP:
-                    self._kept.clear()
-                self._kept[text] = found
-        return found
+        return self.pieces[text]
 
     def encode(self, text: str | None) -> list[int]:
-        if not text:
-            return []
-        out: list[int] = []
-        extend, kept, piece = out.extend, self._kept.get, self.piece
-        for p in self.pattern.findall(text):
-            extend(kept(p) or piece(p))
-        return out
+        return list(chain.from_iterable(map(self.pieces.__getitem__, self.pattern.findall(text)))) if text else []
 
     def decode(self, ids) -> bytes:
         return b"".join(map(self.vocabulary.token.__getitem__, ids))
