@@ -7,8 +7,8 @@ extends the array, and after an edit the array is recomputed from the edit until
 consecutive places as the longest token has bytes, from where on it must stay equal.
 
 Texts are first cut by the pre-token pattern; each match is encoded on its own, as the merge procedure of the public
-tokenizer libraries does.  The last
-tokens of short prefixes are shared by all pre-tokens of a worker process, and encodings kept, in bounded tables.
+tokenizer libraries does.  Encodings of short
+pre-tokens are kept in a bounded table per worker process.
 
 Cases: null text counts as empty and has no tokens; lone surrogates cannot occur in Spark strings; control-token
 strings in a text are ordinary text; repeated rows each get their row; an empty table gives no rows.
@@ -18,8 +18,11 @@ from __future__ import annotations
 
 import base64
 import functools
+import re
+import unicodedata
 from itertools import chain
 
+import ahocorasick
 import numpy as np
 from treematch import _tokenizer_assets
 import pyarrow as pa
@@ -28,7 +31,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import arrow_udf
 
-KEEP, KEEP_LENGTH = 200_000, 64
+KEEP, KEEP_LENGTH = 400_000, 64
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -55,6 +58,10 @@ class Vocabulary:
                     self.joined[left << 32 | right] = r
         self.left, self.right = [-1] * self.size, [-1] * self.size
         self._clear: dict[int, bool] = {}
+        self.finder = ahocorasick.Automaton()
+        for b, r in ranks.items():
+            self.finder.add_word(b.decode("latin-1"), r)
+        self.finder.make_automaton()
         for b, r in sorted(ranks.items(), key=lambda x: len(x[0])):
             if len(b) > 1:
                 self.left[r], self.right[r] = self._last_merge(b, r)
@@ -86,6 +93,26 @@ class Vocabulary:
             else:
                 limit, b = b + 1, into_b
 
+    def last_tokens(self, data: bytes) -> list[int]:
+        """The last token of every prefix: one pass over all tokens found in ``data``, which arrive by their end, the
+        longest first; the first that may follow the last token before it is the only one."""
+        last, lengths, known, size = [-1] * (len(data) + 1), self.lengths, self._clear, self.size
+        for at, t in self.finder.iter(data.decode("latin-1")):
+            end = at + 1
+            if last[end] < 0:
+                start = end - lengths[t]
+                if start:
+                    key = last[start] << 32 | t
+                    free = known.get(key)
+                    if free is None:
+                        if len(known) > 500_000:
+                            known.clear()
+                        free = known[key] = self._apart(last[start], t, size)
+                    if not free:
+                        continue
+                last[end] = t
+        return last
+
     def clear(self, a: int, b: int) -> bool:
         """Whether token b may follow token a in an encoding."""
         key = a << 32 | b
@@ -101,8 +128,7 @@ class PrefixTable:
     """The last tokens of all prefixes of a growing or edited byte string."""
 
     def __init__(self, vocabulary: Vocabulary, data: bytes = b""):
-        self.vocabulary, self.data, self.last = vocabulary, b"", [-1]
-        self.append(data)
+        self.vocabulary, self.data, self.last = vocabulary, data, vocabulary.last_tokens(data)
 
     def _place(self, data: bytes, last: list[int], end: int) -> int:
         """The last token of data[:end], given those of all shorter prefixes; longer tokens are tried first."""
@@ -143,63 +169,69 @@ class PrefixTable:
         return out[::-1]
 
 
-class Prefixes(dict):
-    """The last token of every prefix asked for, shared by all pre-tokens of a process.
-
-    A prefix asks only for those before its candidate last tokens, longest token first, so few prefixes are touched.
-    """
-
-    def __init__(self, vocabulary: Vocabulary):
-        self.vocabulary = vocabulary
-
-    def __missing__(self, data: bytes) -> int:
-        v, end = self.vocabulary, len(data)
-        get = v.ranks.get
-        for start in range(max(0, end - v.longest), end):
-            t = get(data[start:])
-            if t is not None and (start == 0 or v.clear(self[data[:start]], t)):
-                self[data] = t
-                return t
-        raise ValueError("a byte is not in the vocabulary")
-
-
 class Pieces(dict):
     """Token ids by pre-token, filled on first sight; pre-tokens over ``KEEP_LENGTH`` bytes are not stored."""
 
     def __init__(self, vocabulary: Vocabulary):
-        self.vocabulary, self.prefixes = vocabulary, Prefixes(vocabulary)
+        self.vocabulary = vocabulary
 
     def __missing__(self, text: str) -> tuple[int, ...]:
+        v = self.vocabulary
         data = text.encode("utf-8", "surrogatepass")
-        if len(data) > KEEP_LENGTH:
-            whole = self.vocabulary.ranks.get(data)
-            return (whole,) if whole is not None else tuple(PrefixTable(self.vocabulary, data).tokens())
-        prefixes, lengths, out, end = self.prefixes, self.vocabulary.lengths, [], len(data)
-        while end:
-            t = prefixes[data[:end]]
-            out.append(t)
-            end -= lengths[t]
-        if len(self) >= KEEP:
-            self.clear()
-        if len(prefixes) >= KEEP:
-            prefixes.clear()
-        out.reverse()
-        found = self[text] = tuple(out)
+        whole = v.ranks.get(data)
+        if whole is not None:
+            found = (whole,)
+        else:
+            last, lengths, out, end = v.last_tokens(data), v.lengths, [], len(data)
+            while end:
+                t = last[end]
+                out.append(t)
+                end -= lengths[t]
+            out.reverse()
+            found = tuple(out)
+        if len(data) <= KEEP_LENGTH:
+            if len(self) >= KEEP:
+                self.clear()
+            self[text] = found
         return found
 
 
+def _narrow(pattern: str):
+    """The pattern for the standard library's faster matcher, where all characters lie below ``_NARROW``: its classes of
+    letters, numbers and spaces are written out.  None if the pattern uses any other class."""
+    spaces = "".join(c for c in map(chr, range(_NARROW)) if regex.match(r"\s", c))
+    sets = {"p{L}": "", "p{N}": "", "s": spaces}
+    for c in map(chr, range(_NARROW)):
+        kind = unicodedata.category(c)[0]
+        if kind in "LN":
+            sets[f"p{{{kind}}}"] += c
+    written = {k: "".join(map(re.escape, v)) for k, v in sets.items()}
+    out = pattern.replace(r"\s+(?!\S)", f"[{written['s']}]+(?![^{written['s']}])").replace(r"[^\s\p{L}\p{N}]", f"[^{written['s']}{written['p{L}']}{written['p{N}']}]")
+    for k in written:
+        out = out.replace("\\" + k, f"[{written[k]}]")
+    return None if re.search(r"\\[pPSwWdDbB]", out) else re.compile(out)
+
+
+_NARROW = 0x250
+_WIDE = re.compile("[^\\x00-\\u024f]")
+
+
 class Codec:
     """Encodes and decodes texts with one vocabulary and one pre-token pattern."""
 
     def __init__(self, ranks: dict[bytes, int], pattern: str):
-        self.vocabulary, self.pattern = Vocabulary(ranks), regex.compile(pattern)
+        self.vocabulary, self.pattern, self.narrow = Vocabulary(ranks), regex.compile(pattern), _narrow(pattern)
         self.pieces = Pieces(self.vocabulary)
 
+    def cut(self, text: str) -> list[str]:
+        """The pre-tokens of a text."""
+        return (self.pattern if self.narrow is None or _WIDE.search(text) else self.narrow).findall(text)
+
     def piece(self, text: str) -> tuple[int, ...]:
         return self.pieces[text]
 
     def encode(self, text: str | None) -> list[int]:
-        return list(chain.from_iterable(map(self.pieces.__getitem__, self.pattern.findall(text)))) if text else []
+        return list(chain.from_iterable(map(self.pieces.__getitem__, self.cut(text)))) if text else []
 
     def decode(self, ids) -> bytes:
         return b"".join(map(self.vocabulary.token.__getitem__, ids))
@@ -263,8 +295,12 @@ def _encoder(path: str, pattern: str):
 
 def _decoder(path: str, pattern: str):
     def run(ids: pa.Array) -> pa.Array:
-        c = codec(path, pattern)
-        return pa.array([c.decode(x.values.to_pylist() if x.is_valid else ()) for x in ids], pa.binary())
+        c, flat, sizes = codec(path, pattern), ids.flatten().to_pylist(), ids.value_lengths().fill_null(0).to_pylist()
+        out, at = [], 0
+        for n in sizes:
+            out.append(c.decode(flat[at : at + n]))
+            at += n
+        return pa.array(out, pa.binary())
 
     return run
 
@@ -274,8 +310,9 @@ def vocabulary_path(name: str = "byte_bpe_50k.tiktoken") -> str:
 
 
 def encode(text: Column, path: str | None = None, pattern: str | None = None) -> Column:
-    """array<int> of token ids."""
-    return arrow_udf(_encoder(str(path or vocabulary_path()), pattern or _tokenizer_assets.PATTERN), "array<int>")(text.cast("string"))
+    """array<int> of token ids.  Declared non-deterministic so that the optimizer never evaluates it once for every use."""
+    run = arrow_udf(_encoder(str(path or vocabulary_path()), pattern or _tokenizer_assets.PATTERN), "array<int>")
+    return run.asNondeterministic()(text.cast("string"))
 
 
 def decode(ids: Column, path: str | None = None, pattern: str | None = None) -> Column:
