@@ -103,7 +103,7 @@ def event_chains(events: DataFrame, gap_hours: int | None = None) -> DataFrame:
     if gap_hours is None:
         return chain(events, ["user_id"], ["ts", "event_id"], F.col("event_type"), F.col("event_id"))
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    new = F.when(F.unix_micros("ts") - F.lag(F.unix_micros("ts")).over(w) > gap_hours * 3_600_000_000, 1).otherwise(0)
+    new = F.when(F.unix_micros(F.col("ts").cast("timestamp")) - F.lag(F.unix_micros(F.col("ts").cast("timestamp"))).over(w) > gap_hours * 3_600_000_000, 1).otherwise(0)
     session = F.sum("__new").over(w)
     cut = events.withColumn("__new", new).withColumn("__session", session)
     return chain(cut, ["user_id", "__session"], ["ts", "event_id"], F.col("event_type"), F.col("event_id"), doc_id=F.col("user_id") * 100_000 + F.col("__session"))

@@ -261,7 +261,7 @@ UNION ALL SELECT doc_id, '#word', sum(n)::BIGINT, max(depth) + 2 FROM m WHERE n
         add(f"heap10_path_{m}_naive", heap_query(labels_path(m), "path_mpm_naive", m=10), sql_heap_path(m, labels=10))
         add(f"heap3_path_{m}_sweep", heap_query(labels_path(m), "path_sweep", k=3), sql_heap_path(m, 3))
     sql4 = sql_heap_path(4)
-    for name, method, options in (("root", "path_sweep", {"order": "root_to_leaf"}), ("mpm", "path_mpm", {}), ("naive", "path_mpm_naive", {}), ("twig", "twig_sweep", {}), ("paths", "twig_by_paths", {}), ("idx", "path_sweep", {"fanout": 16}), ("twigidx", "twig_sweep", {"fanout": 16}), ("segmented", "path_sweep", {"segments": 6}), ("navigate", "navigate", {}), ("stackanc", "binary", {"impl": "stack"}), ("mpmjoin", "binary", {"impl": "mpm"}), ("auto", "auto", {})):
+    for name, method, options in (("root", "path_sweep", {"order": "root_to_leaf"}), ("mpm", "path_mpm", {}), ("naive", "path_mpm_naive", {}), ("twig", "twig_sweep", {}), ("paths", "twig_by_paths", {}), ("idx", "path_sweep", {"fanout": 16}), ("twigidx", "twig_sweep", {"fanout": 16}), ("segmented", "path_sweep", {"segments": 6}), ("stackanc", "binary", {"impl": "stack"}), ("mpmjoin", "binary", {"impl": "mpm"}), ("auto", "auto", {})):
         add(f"heap_path_4_{name}", heap_query(labels_path(4), method, **options), sql4)
     add("heap_path_2_brute", heap_query(labels_path(2), "brute"), sql_heap_path(2))
     add("heap_path_2_range", heap_query(labels_path(2), "binary", impl="range"), sql_heap_path(2))
@@ -310,6 +310,7 @@ UNION ALL SELECT doc_id, '#word', sum(n)::BIGINT, max(depth) + 2 FROM m WHERE n
         sql = f"WITH t AS (SELECT conv_id, turn, role, row_number() OVER (PARTITION BY conv_id ORDER BY turn) AS r FROM conversations) SELECT a.conv_id AS doc_id, a.conv_id * 1000 + a.turn AS u1, a.conv_id * 1000 + b.turn AS a, a.conv_id * 1000 + c.turn AS u2 FROM t a JOIN t b USING (conv_id) JOIN t c USING (conv_id) WHERE a.role = 'user' AND b.role = 'assistant' AND c.role = 'user' AND {step.replace('turn', 'r')}"
         for method in ("path_sweep", "path_mpm", "native", "twig_sweep"):
             add(f"{name}_{method}", lambda s, d, p=pattern, me=method: match(shred.conversation_chains(table(s, d, "conversations")), p, me), sql)
+    add("conv_uau_pc_navigate", lambda s, d: match(shred.conversation_chains(table(s, d, "conversations")), uau.with_gaps(1, 1), "navigate"), o["conv_uau_pc_path_sweep"])
     svp = path("signup", "view", "purchase")
     ranked = "SELECT user_id, event_id, event_type, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS r FROM events"
     tail = "FROM t a JOIN t b ON b.doc = a.doc AND a.r < b.r JOIN t c ON c.doc = a.doc AND b.r < c.r WHERE a.event_type = 'signup' AND b.event_type = 'view' AND c.event_type = 'purchase'"
