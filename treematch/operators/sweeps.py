@@ -16,6 +16,8 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
+
 from ..plans.pattern import Shape
 from .lists import INF, Counters, Elements, cursor
 from .ropes import cat, pre, suffixes
@@ -126,13 +128,15 @@ def expand_leaf(shape: Shape, lists: list[Elements], stacks: Stacks, branch: lis
 def path_sweep(shape: Shape, lists: list[Elements], counters: Counters, order: str = "leaf", fanout: int | None = None) -> Iterator[tuple]:
     """Answers of a path: element indices, one per query node.  ``order``: leaf (from the leaf up), root, or count,
     which yields one number without expanding an answer."""
+    if fanout is None and order != "root":
+        yield from _plain_path_sweep(shape, lists, counters, order == "count")
+        return
     n = len(shape.names)
     branch, leaf = list(range(n)), n - 1
     out: list[tuple] = []
     admits = _admit(shape, lists, branch)
     stacks = Stacks(shape, lists, counters, order == "root", lambda b, rope: out.extend(suffixes(rope, admits)))
     heads = [cursor(x, counters, fanout) for x in lists]
-    total = 0
     while heads[leaf].left != INF:
         q = min(range(n), key=lambda k: (heads[k].left, -k))
         h = heads[q]
@@ -150,11 +154,7 @@ def path_sweep(shape: Shape, lists: list[Elements], counters: Counters, order: s
             continue
         if q == 0 or stacks.items[q - 1]:
             entry = stacks.push(q, h.at)
-            if order == "count":
-                total += _count_entry(shape, lists, stacks, q, entry, leaf)
-                if q == leaf:
-                    stacks.items[q].pop()
-            elif q == leaf:
+            if q == leaf:
                 if order == "root":
                     stacks._leave(q)
                     if out:
@@ -170,25 +170,78 @@ def path_sweep(shape: Shape, lists: list[Elements], counters: Counters, order: s
     if order == "root":
         stacks.flush()
         yield from out
-    elif order == "count":
-        yield (total,)
 
 
-def _count_entry(shape: Shape, lists: list[Elements], stacks: Stacks, q: int, entry: list, leaf: int) -> int:
-    """Partial answers that end in the entry; entries keep running sums, so a descendant edge costs one look-up."""
-    if q == 0:
-        here = 1
-    else:
-        above = stacks.items[q - 1]
-        if shape.lo[q] <= 1 and shape.hi[q] >= 1 << 20:
-            here = above[entry[1]][3] if entry[1] >= 0 else 0
-        else:
-            lo, hi, level, p = shape.lo[q], shape.hi[q], lists[q].level[entry[0]], lists[q - 1].level
-            here = sum(e[2] for e in above[max(0, entry[1] + 1 - hi) : entry[1] + 1] if lo <= level - p[e[0]] <= hi)
-    own = stacks.items[q]
-    entry[2] = here
-    entry[3] = here + (own[-2][3] if len(own) > 1 else 0)
-    return here if q == leaf else 0
+def _plain_path_sweep(shape: Shape, lists: list[Elements], counters: Counters, counting: bool) -> Iterator[tuple]:
+    """``path_sweep`` without index and ropes: the order of all heads is known beforehand, so it is sorted once.
+
+    Stack entries are (end, element, pointer, level, running number of partial answers).  Only the parent's stack and the
+    own one are cleaned before a push: an entry at or below the pointer of a live entry is itself live.
+    """
+    n, leaf = len(shape.names), len(shape.names) - 1
+    if not all(map(len, lists)):
+        if counting:
+            yield (0,)
+        return
+    at = np.concatenate([np.asarray(x.left, np.int64) for x in lists])
+    of = np.concatenate([np.full(len(x), q, np.int64) for q, x in enumerate(lists)])
+    nth = np.concatenate([np.arange(len(x)) for x in lists])
+    order = np.lexsort((-of, at))
+    order = order[: int(np.flatnonzero(of[order] == leaf)[-1]) + 1]
+    rights = np.concatenate([np.asarray(x.right, np.int64) for x in lists])
+    levels = np.concatenate([np.asarray(x.level, np.int64) for x in lists])
+    stacks: list[list[tuple]] = [[] for _ in range(n)]
+    peaks, pushed, total = [0] * n, 0, 0
+    free = [shape.lo[q] <= 1 and shape.hi[q] >= 1 << 20 for q in range(n)]
+
+    def up(q: int, level: int, pointer: int, below: tuple) -> Iterator[tuple]:
+        """Answers that end in ``below``, whose topmost node is of query node q."""
+        above, lo, hi = stacks[q - 1], shape.lo[q], shape.hi[q]
+        for j in range(0 if hi > pointer else pointer + 1 - hi, pointer + 1):
+            e = above[j]
+            if lo <= level - e[3] <= hi:
+                if q == 1:
+                    yield (e[1], *below)
+                else:
+                    yield from up(q - 1, e[3], e[2], (e[1], *below))
+
+    for left, right, q, i, level in zip(at[order].tolist(), rights[order].tolist(), of[order].tolist(), nth[order].tolist(), levels[order].tolist()):
+        pointer, here = -1, 1
+        if q:
+            above = stacks[q - 1]
+            while above and above[-1][0] < left:
+                above.pop()
+            if not above:
+                continue
+            pointer = len(above) - 1
+            if counting:
+                if free[q]:
+                    here = above[-1][4]
+                else:
+                    lo, hi = shape.lo[q], shape.hi[q]
+                    here = sum(e[4] - (above[j - 1][4] if j else 0) for j, e in enumerate(above) if j > pointer - hi and lo <= level - e[3] <= hi)
+        pushed += 1
+        if q == leaf:
+            peaks[q] = 1
+            if counting:
+                total += here
+            elif q == 0:
+                yield (i,)
+            else:
+                yield from up(q, level, pointer, (i,))
+            continue
+        own = stacks[q]
+        while own and own[-1][0] < left:
+            own.pop()
+        own.append((right, i, pointer, level, here + (own[-1][4] if own else 0)))
+        if len(own) > peaks[q]:
+            peaks[q] = len(own)
+    counters["elements_read"] += len(order)
+    counters["pushed"] += pushed
+    for q, name in enumerate(shape.names):
+        counters.top(f"peak_stack_{name}", peaks[q])
+    if counting:
+        yield (total,)
 
 
 def twig_branches(shape: Shape, lists: list[Elements], counters: Counters, fanouts: list[int | None] | None = None) -> dict[int, list[tuple]]:
