@@ -332,5 +332,5 @@ def strip(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", **options
     nothing are unchanged."""
     done = arrow_udf(_strip, "n_words bigint, n_removed bigint, kept binary")(F.col(text).cast("string"), F.col("__spans"))
     met = _met(docs, text, doc_id, **options).withColumn("__s", done)
-    new = F.when(F.col("__s.n_removed") > 0, F.decode(F.col("__s.kept"), F.lit("UTF-8"))).otherwise(F.col(text))
+    new = F.when(F.col("__s.n_removed") > 0, F.decode(F.col("__s.kept"), "UTF-8")).otherwise(F.col(text))
     return met.select(*(new.alias(c) if c == text else F.col(c) for c in docs.columns))
