@@ -47,3 +47,14 @@ def test_folded_values_give_the_same_elements(spark):
     p = parse_twig("//a[c='x']")
     pick = lambda q: sorted(tuple(r) for r in match(nodes, q).select("a", "c").collect())
     assert pick(p) == pick(p.fold_values()) == [(1, 2)]
+
+
+def test_generated_source_equals_its_codes(spark):
+    from treematch.model import as_nodes, validate_nodes
+    from treematch.sources import random_source
+
+    random_source.register(spark)
+    t = spark.read.format("tree_random").options(nodes=500, fanout=3, partitions=3).load()
+    assert t.count() == 500 and validate_nodes(as_nodes(t)).count() == 0
+    want = shred.heap_tree(spark.range(500), "id", 3, F.lit("x")).select("ref", "left", "right", "level")
+    assert t.select("ref", "left", "right", "level").exceptAll(want).count() == 0
