@@ -31,7 +31,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import arrow_udf
 
-KEEP, KEEP_LENGTH = 400_000, 64
+KEEP, KEEP_LENGTH = 120_000, 64
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -105,7 +105,7 @@ class Vocabulary:
                     key = last[start] << 32 | t
                     free = known.get(key)
                     if free is None:
-                        if len(known) > 500_000:
+                        if len(known) > 120_000:
                             known.clear()
                         free = known[key] = self._apart(last[start], t, size)
                     if not free:
@@ -118,7 +118,7 @@ class Vocabulary:
         key = a << 32 | b
         known = self._clear.get(key)
         if known is None:
-            if len(self._clear) > 500_000:
+            if len(self._clear) > 120_000:
                 self._clear.clear()
             known = self._clear[key] = self._apart(a, b, self.size)
         return known
