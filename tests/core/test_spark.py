@@ -138,3 +138,13 @@ def test_streaming_counts_equal_the_batch(spark, tmp_path):
     got = {r.key: r.n for r in spark.sql("select key, sum(n) as n from svp group by key").collect()}
     q, _ = w.registry()
     assert got == {r.doc_id: r.n for r in q["events_svp_count"](spark, SMALL).collect()}
+
+
+def test_every_word_of_a_long_line_is_a_node(spark):
+    text = " ".join(["other"] * 1500 + ["the"]) + "\nthe end " + "so " * 30 + "the"
+    docs = spark.createDataFrame([(1, text)], "doc_id bigint, text string")
+    nodes = shred.section_nodes(docs)
+    words = nodes.where("kind = 'word'").select("ref", "value").collect()
+    assert len(words) == 1501 + 33 and nodes.select("ref").distinct().count() == nodes.count() and validate_nodes(nodes).count() == 0
+    want = [2002, 2034, (1 << 42) + 1000 + 502]
+    assert sorted(r.w for r in match(nodes, w.anywhere("the"), "path_sweep").collect()) == want == sorted(r.ref for r in words if r.value == "the")

@@ -157,16 +157,24 @@ def star(tables: dict[str, DataFrame]) -> DataFrame:
 # ---------------------------------------------------------------- texts as section trees
 
 
-def text_lines(documents: DataFrame, pattern: str = "[a-z]+", per_line: int = 25) -> DataFrame:
-    """(doc_id, j, words): the first ``per_line`` words of every line, lines counted from 1."""
+def text_lines(documents: DataFrame, pattern: str = "[a-z]+", per_line: int | None = None) -> DataFrame:
+    """(doc_id, j, words): the words of every line, lines counted from 1; with ``per_line`` only the first ones."""
     lines = documents.select("doc_id", F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n")).alias("p", "line"))
-    return lines.select("doc_id", (F.col("p") + 1).cast("bigint").alias("j"), F.slice(F.regexp_extract_all(F.lower("line"), F.lit(f"({pattern})"), F.lit(1)), 1, per_line).alias("words"))
+    words = F.regexp_extract_all(F.lower("line"), F.lit(f"({pattern})"), F.lit(1))
+    return lines.select("doc_id", (F.col("p") + 1).cast("bigint").alias("j"), (words if per_line is None else F.slice(words, 1, per_line)).alias("words"))
 
 
-def text_sections(documents: DataFrame, pattern: str = "[a-z]+", per_line: int = 25, in_head: int = 5) -> DataFrame:
+def word_ref(j: Column, place: Column) -> Column:
+    """j * 1000 + place while place is below 1000; a longer line's thousands lie over bit 42, above every line number
+    that a text can have."""
+    place = place.cast("bigint")
+    return F.shiftleft(F.floor(place / 1000).cast("bigint"), 42) + j * 1000 + place % 1000
+
+
+def text_sections(documents: DataFrame, pattern: str = "[a-z]+", per_line: int | None = None, in_head: int = 5) -> DataFrame:
     """Line j is a section under line j // 2; a section holds a head with its first words, then the other words, then its
     sub-sections.  The binary numeral of j orders sections as a preorder walk does.  Refs: j * 1000, plus 1 for the head,
-    plus 1 + place for words."""
+    plus 1 + place for words (see ``word_ref``)."""
     lines = text_lines(documents, pattern, per_line).withColumn("key", F.bin("j"))
     own = F.size("words") + 2
     up = lines.select("doc_id", own.alias("own"), F.explode(F.transform(F.sequence(F.lit(1), F.length("key")), lambda i: F.conv(F.substring(F.col("key"), F.lit(1), i), 2, 10).cast("bigint"))).alias("a"))
@@ -177,7 +185,7 @@ def text_sections(documents: DataFrame, pattern: str = "[a-z]+", per_line: int =
     empty = F.lit(None).cast("string")
     section = F.array(F.struct(F.lit(0).alias("k"), F.lit("section").alias("label"), F.lit("element").alias("kind"), empty.alias("value"), depth.alias("level"), F.col("size").alias("size"), (F.col("j") * 1000).alias("ref")))
     head = F.array(F.struct(F.lit(1).alias("k"), F.lit("head").alias("label"), F.lit("element").alias("kind"), empty.alias("value"), (depth + 1).alias("level"), (head_n + 1).cast("bigint").alias("size"), (F.col("j") * 1000 + 1).alias("ref")))
-    word = F.transform("words", lambda w, i: F.struct((i + 2).alias("k"), F.lit("#word").alias("label"), F.lit("word").alias("kind"), w.alias("value"), (depth + F.when(i < in_head, 2).otherwise(1)).alias("level"), F.lit(1).cast("bigint").alias("size"), (F.col("j") * 1000 + i + 2).alias("ref")))
+    word = F.transform("words", lambda w, i: F.struct((i + 2).alias("k"), F.lit("#word").alias("label"), F.lit("word").alias("kind"), w.alias("value"), (depth + F.when(i < in_head, 2).otherwise(1)).alias("level"), F.lit(1).cast("bigint").alias("size"), word_ref(F.col("j"), i + 2).alias("ref")))
     flat = met.select("doc_id", "key", F.explode(F.concat(section, head, word)).alias("x")).select("doc_id", "key", "x.*")
     pre = F.row_number().over(Window.partitionBy("doc_id").orderBy("key", "k")).cast("bigint")
     coded = flat.withColumn("left", 2 * pre - F.col("level"))

@@ -192,6 +192,17 @@ def sql_catalog_twig(word: str) -> str:
     return _CATALOG + f" SELECT part AS item, h1.j * 1000 + h1.p + 1 AS w1, h2.j * 1000 + h2.p + 1 AS w2, h3.j * 1000 + h3.p + 1 AS w3 FROM it {parts}"
 
 
+def anywhere(word: str) -> TwigPattern:
+    """The word in a head or directly in a section: each of its occurrences once."""
+    return TwigPattern(node("holder", TwigNode("w", word_test(word), (), CHILD), test=lambda: F.col("label").isin("head", "section")))
+
+
+def sql_text_word(word: str) -> str:
+    return f"""WITH l AS (SELECT doc_id, i AS j, regexp_extract_all(lower(l[i]), '[a-z]+') AS ws FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS l FROM documents), unnest(generate_series(1, len(l))) AS g(i)),
+p AS (SELECT doc_id, j, unnest(ws) AS w, unnest(generate_series(1, len(ws))) + 1 AS place FROM l WHERE len(ws) > 0)
+SELECT doc_id, (place // 1000) * 4398046511104 + j * 1000 + place % 1000 AS w FROM p WHERE w = '{word}'"""
+
+
 def coauthor(d: int) -> TwigPattern:
     """supplier[/order 2000]//supplier within d hops[/order 1998]//supplier within d hops/order 1996; a hop is 2 levels."""
     order = lambda name, year: node(name, edge=CHILD, test=lambda: (F.col("label") == "order") & (F.col("value") == year))
@@ -247,6 +258,8 @@ UNION ALL SELECT c_nationkey, 'lineitem', 4, count(*) FROM lineitem JOIN orders
 WITH l AS (SELECT doc_id, i AS j, len(regexp_extract_all(lower(l[i]), '[a-z]+')[1:25]) AS n FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS l FROM documents), unnest(generate_series(1, len(l))) AS g(i)), m AS (SELECT *, CAST(floor(log2(j)) AS INT) + 1 AS depth FROM l)
 SELECT doc_id, 'section' AS label, count(*) AS n, max(depth) AS deepest FROM m GROUP BY doc_id UNION ALL SELECT doc_id, 'head', count(*), max(depth) + 1 FROM m GROUP BY doc_id
 UNION ALL SELECT doc_id, '#word', sum(n)::BIGINT, max(depth) + 2 FROM m WHERE n > 0 GROUP BY doc_id""")
+    for i, w in enumerate(WORDS):
+        add(f"text_word_{i}", lambda s, d, w=w: match(shred.section_nodes(table(s, d, "documents")), anywhere(w), "path_sweep").select("doc_id", "w"), sql_text_word(w))
     for policy in ("keep_open", "html_repair"):
         add(f"nodes_pages_{policy}", lambda s, d, p=policy: shred.html_nodes(table(s, d, "pages"), p).groupBy("doc_id", "label").agg(F.count("*").alias("n"), F.max("level").alias("deepest")))
 
