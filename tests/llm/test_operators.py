@@ -1,6 +1,7 @@
 import hashlib
 import random
 import re
+from urllib.parse import urldefrag, urljoin
 
 import numpy as np
 from treematch import _tokenizer_assets
@@ -397,3 +398,18 @@ def test_token_counts_against_plain_programming(spark):
     trie.count("▁shared"), trie.count("▁sharing")
     assert len(trie.score) == 1 + len("▁shared") + len("ing")
     assert token_counts.count(docs(spark, texts).limit(0)).count() == 0
+
+
+def test_relative_links_carry_blocks(spark):
+    link, meta = '<link rel="canonical" href="{}">', '<meta http-equiv="refresh" content="0; url={}">'
+    base = "http://a.net/x/y/p.html?k=1"
+    cases = ["q.html", "../z", "../../../z/./w/..", "?page=2", "./", ".", "/r/../s?a=/../b", "r/q?x#f", "..", "//h.net/v", "http://i.net", "#top"]
+    rows = [(i, base, (link if i % 2 else meta).format(x)) for i, x in enumerate(cases)] + [(90, base, link.format("mailto:x@y")), (91, None, link.format("q.html")), (92, "http://a.net", link.format("t.html")), (93, "nothing", link.format("t.html"))]
+    p = spark.createDataFrame(rows, "page_id bigint, url string, html string")
+    got = {r.page_id: r.a for r in url_filter.page_links(p).select("page_id", url_filter.address(F.col("target")).alias("a")).where("a is not null").collect()}
+    want = {i: urldefrag(urljoin(base, x))[0].split("://")[1] for i, x in enumerate(cases)}
+    want[10] = "i.net/"
+    assert got == want | {92: "a.net/t.html"}
+    pages = [(1, "http://a.com/de/x/1.html", link.format("../../n/2.html")), (2, "http://a.com/n/2.html", meta.format("?v=3")), (3, "http://a.com/n/2.html?v=3", None), (4, "http://a.com/n/4.html", link.format("5.html"))]
+    verdicts = {r.page_id: r.verdict for r in url_filter.judge(spark.createDataFrame(pages, "page_id bigint, url string, html string")).collect()}
+    assert verdicts == {1: "block", 2: "block", 3: "block", 4: "allow"}

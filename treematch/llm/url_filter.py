@@ -3,7 +3,7 @@
 Rules are (host, path prefix) with a decision; a rule fits its host and all subdomains when the URL's path starts with
 the rule's path, and the longest fitting rule wins.  A URL that no rule fits is blocked when an alias of it is blocked by
 a rule: aliases are the connected components over shared addresses, canonical links, refresh redirects found in the
-page, and redirects given as a table.  A URL that a rule allows explicitly stays allowed whatever its aliases are, and
+page (both resolved against the page's URL), and redirects given as a table.  A URL that a rule allows explicitly stays allowed whatever its aliases are, and
 does not unblock them.
 
 Pages meet in addresses, not in pairs: every page touches its own address and those it points to, and each address is
@@ -74,13 +74,32 @@ def _attribute(tag: Column, name: str) -> Column:
     return F.replace(F.trim(value), F.lit("&amp;"), F.lit("&"))
 
 
+def _without_dots(path: Column) -> Column:
+    """A path from the root with its ``.`` and ``..`` segments carried out."""
+    parts = F.split(path, "/")
+    kept = F.aggregate(
+        F.slice(parts, 2, 1 << 30),
+        F.array().cast("array<string>"),
+        lambda done, x: F.when(x == "..", F.slice(done, F.lit(1), F.greatest(F.size(done) - 1, F.lit(0)))).when(x == ".", done).otherwise(F.array_append(done, x)),
+    )
+    folder = F.element_at(parts, -1).isin(".", "..") & (F.size(kept) > 0)
+    return F.concat(F.lit("/"), F.array_join(kept, "/"), F.when(folder, "/").otherwise(""))
+
+
 def _resolve(base: Column, link: Column) -> Column:
-    """An absolute form of a link: absolute, scheme-relative and root-relative ones; others are left out."""
-    scheme = F.coalesce(F.substring_index(base, "://", 1), F.lit("http"))
+    """An absolute form of a link, by the page's own url; null for an empty link and one of a scheme without ``//``.  A
+    markup's ``base`` tag is not read."""
+    root = F.concat(F.coalesce(F.substring_index(base, "://", 1), F.lit("http")), F.lit("://"), host_of(base))
+    own = F.when(path_of(base) == "", "/").otherwise(path_of(base))
+    path, rest = F.regexp_extract(link, "^[^?#]*", 0), F.regexp_extract(link, "(?s)^[^?#]*(.*)$", 1)
     return (
         F.when(link.rlike("^[A-Za-z][A-Za-z0-9+.-]*://"), link)
-        .when(link.startswith("//"), F.concat(scheme, F.lit(":"), link))
-        .when(link.startswith("/"), F.concat(scheme, F.lit("://"), host_of(base), link))
+        .when(link.rlike("^[A-Za-z][A-Za-z0-9+.-]*:") | (link == ""), F.lit(None).cast("string"))
+        .when(link.startswith("//"), F.concat(F.substring_index(root, "//", 1), link))
+        .when(link.startswith("/"), F.concat(root, _without_dots(path), rest))
+        .when(link.startswith("#"), base)
+        .when(link.startswith("?"), F.concat(root, own, rest))
+        .otherwise(F.concat(root, _without_dots(F.concat(F.regexp_extract(own, "(?s)^.*/", 0), path)), rest))
     )
 
 
