@@ -148,3 +148,11 @@ def test_every_word_of_a_long_line_is_a_node(spark):
     assert len(words) == 1501 + 33 and nodes.select("ref").distinct().count() == nodes.count() and validate_nodes(nodes).count() == 0
     want = [2002, 2034, (1 << 42) + 1000 + 502]
     assert sorted(r.w for r in match(nodes, w.anywhere("the"), "path_sweep").collect()) == want == sorted(r.ref for r in words if r.value == "the")
+
+
+def test_navigation_and_edge_trees_have_no_depth_limit(spark):
+    e = spark.range(67).select(F.lit(0).alias("doc_id"), "id", F.when(F.col("id") > 0, F.col("id") - 1).alias("parent"), F.lit(0).alias("ord"), F.lit("b").alias("label"))
+    assert shred.edge_tree(e).agg(F.count("*"), F.max("level"), F.max("right")).first()[:] == (67, 67, 134)
+    c = shred.chain(e.where("id < 20"), ["doc_id"], ["id"], F.when(F.col("id").isin(0, 19), "a").otherwise("b"), F.col("id"))
+    assert rows(match(c, path("a", w.node("a2", test=lambda: F.col("label") == "a")), "navigate")) == [(0, 19, 0)]
+    assert w.registry()[0]["heap_path_4_navigate"](spark, SMALL).count() == 86

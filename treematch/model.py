@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, LongType, MapType, StringType, StructField, StructType
@@ -43,6 +45,17 @@ def as_nodes(df: DataFrame) -> DataFrame:
     return df.select(*out)
 
 
+def cut_lineage(df: DataFrame) -> DataFrame:
+    """Checkpoint in the folder that spark.checkpoint.dir names; a temporary one only in local mode without it."""
+    context = df.sparkSession.sparkContext
+    if not context._jsc.sc().getCheckpointDir().isDefined():
+        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if named is None and not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="treematch-checkpoint-"))
+    return df.checkpoint(eager=True)
+
+
 def validate_nodes(nodes: DataFrame) -> DataFrame:
     """Violations, one row each: (doc_id, left, problem).  Empty for a valid table.
 

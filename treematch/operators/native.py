@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..model import cut_lineage
 from ..plans.pattern import TwigNode, TwigPattern
 
 
@@ -105,22 +106,23 @@ def brute_force(nodes: DataFrame, pattern: TwigPattern) -> DataFrame:
     return out.select("doc_id", *shape.names)
 
 
-def navigate(nodes: DataFrame, pattern: TwigPattern, max_steps: int = 16) -> DataFrame:
-    """Node-at-a-time traversal: from every candidate upwards, one parent step a join.  A contrast and a test oracle;
-    edges are followed for ``max_steps`` levels at most."""
+def navigate(nodes: DataFrame, pattern: TwigPattern) -> DataFrame:
+    """Node-at-a-time traversal: from every candidate upwards, one parent step a join, until the edge's bound or until no
+    walk is left.  A contrast and a test oracle; each step is cut by a checkpoint."""
     shape = pattern.shape()
-    up = nodes.select("doc_id", F.col("left").alias("__at"), F.col("parent_left").alias("__p"))
+    up = cut_lineage(nodes.select("doc_id", F.col("left").alias("__at"), F.col("parent_left").alias("__p")))
     parts = [nodes.where(t.test()).select("doc_id", F.col("left").alias(f"{shape.names[q]}__l"), F.coalesce("ref", "left").alias(shape.names[q]), F.col("parent_left").alias("__at")) for q, t in enumerate(pattern.nodes())]
     out = parts[0].drop("__at")
     for q in range(1, len(parts)):
         u = f"{shape.names[shape.parent[q]]}__l"
+        out = cut_lineage(out)
         anchors = out.select("doc_id", F.col(u).alias("__at")).distinct()
-        walk, met = parts[q], None
-        for step in range(1, min(shape.hi[q], max_steps) + 1):
+        walk, met, step = cut_lineage(parts[q].where("__at is not null")), parts[q].withColumnRenamed("__at", u).limit(0), 1
+        while step <= shape.hi[q] and not walk.isEmpty():
             if step >= shape.lo[q]:
-                hit = walk.join(anchors, ["doc_id", "__at"]).withColumnRenamed("__at", u)
-                met = hit if met is None else met.unionByName(hit)
-            walk = walk.join(up, ["doc_id", "__at"]).drop("__at").withColumnRenamed("__p", "__at").where("__at is not null")
+                met = met.unionByName(walk.join(anchors, ["doc_id", "__at"]).withColumnRenamed("__at", u))
+            walk = cut_lineage(walk.join(up, ["doc_id", "__at"]).drop("__at").withColumnRenamed("__p", "__at").where("__at is not null"))
+            step += 1
         out = out.join(met, ["doc_id", u])
     return out.select("doc_id", *shape.names)
 

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.functions import arrow_udf
 from pyspark.sql.window import Window
 
-from ..model import as_nodes
+from ..model import as_nodes, cut_lineage
 
 # ---------------------------------------------------------------- complete k-ary trees
 
@@ -293,18 +293,22 @@ def html_nodes(pages: DataFrame, policy: str = "keep_open") -> DataFrame:
 # ---------------------------------------------------------------- edges, nested values, unfolding
 
 
-def edge_tree(edges: DataFrame, max_depth: int = 64) -> DataFrame:
-    """(doc_id, id, parent, ord, label) with a null parent at roots: codes by level-wise descent.  The path of sibling
-    ranks is the sort key; a level is one join."""
+def edge_tree(edges: DataFrame) -> DataFrame:
+    """(doc_id, id, parent, ord, label) with a null parent at roots: codes by level-wise descent, until a level is empty.
+    The path of sibling ranks is the sort key; a level is one join, cut by a checkpoint.  Rows that make a cycle below a
+    root are an error."""
     rank = F.lpad(F.row_number().over(Window.partitionBy("doc_id", "parent").orderBy("ord", "id")).cast("string"), 8, "0")
-    e = edges.withColumn("rank", rank)
+    e = cut_lineage(edges.withColumn("rank", rank))
     level = e.where("parent is null").select("doc_id", "id", "label", F.col("rank").alias("key"), F.lit(1).alias("level"))
-    found = level
-    for d in range(2, max_depth + 1):
+    found, d, most = level, 1, e.count()
+    while True:
+        d += 1
         up = level.select("doc_id", F.col("id").alias("parent"), F.col("key").alias("above"))
-        level = e.join(up, ["doc_id", "parent"]).select("doc_id", "id", "label", F.concat_ws(".", "above", "rank").alias("key"), F.lit(d).alias("level"))
+        level = cut_lineage(e.join(up, ["doc_id", "parent"]).select("doc_id", "id", "label", F.concat_ws(".", "above", "rank").alias("key"), F.lit(d).alias("level")))
         if level.isEmpty():
             break
+        if d > most:
+            raise ValueError("the edges are no tree")
         found = found.union(level)
     pre = F.row_number().over(Window.partitionBy("doc_id").orderBy("key")).cast("bigint")
     ranked = found.withColumn("pre", pre)

@@ -276,6 +276,7 @@ UNION ALL SELECT doc_id, '#word', sum(n)::BIGINT, max(depth) + 2 FROM m WHERE n
     sql4 = sql_heap_path(4)
     for name, method, options in (("root", "path_sweep", {"order": "root_to_leaf"}), ("mpm", "path_mpm", {}), ("naive", "path_mpm_naive", {}), ("twig", "twig_sweep", {}), ("paths", "twig_by_paths", {}), ("idx", "path_sweep", {"fanout": 16}), ("twigidx", "twig_sweep", {"fanout": 16}), ("segmented", "path_sweep", {"segments": 6}), ("stackanc", "binary", {"impl": "stack"}), ("mpmjoin", "binary", {"impl": "mpm"}), ("auto", "auto", {})):
         add(f"heap_path_4_{name}", heap_query(labels_path(4), method, **options), sql4)
+    add("heap_path_4_navigate", heap_query(labels_path(4), "navigate"), sql4)
     add("heap_path_2_brute", heap_query(labels_path(2), "brute"), sql_heap_path(2))
     add("heap_path_2_range", heap_query(labels_path(2), "binary", impl="range"), sql_heap_path(2))
     add("heap8_path_3_sweep", heap_query(labels_path(3), "path_sweep", k=8), sql_heap_path(3, 8))
