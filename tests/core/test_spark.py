@@ -156,3 +156,21 @@ def test_navigation_and_edge_trees_have_no_depth_limit(spark):
     c = shred.chain(e.where("id < 20"), ["doc_id"], ["id"], F.when(F.col("id").isin(0, 19), "a").otherwise("b"), F.col("id"))
     assert rows(match(c, path("a", w.node("a2", test=lambda: F.col("label") == "a")), "navigate")) == [(0, 19, 0)]
     assert w.registry()[0]["heap_path_4_navigate"](spark, SMALL).count() == 86
+
+
+def test_streaming_takes_events_out_of_order_across_batches(spark, tmp_path):
+    at = lambda i, hour, name: (i, f"2024-01-01 {hour:02}:00:00", 1, name)
+    batches = [[at(1, 1, "signup"), at(4, 10, "purchase")], [at(3, 8, "view"), at(5, 12, "purchase")], [at(2, 2, "signup")], [(6, "2024-01-09 00:00:00", 1, "view")], [at(7, 3, "view"), (8, "2024-01-10 00:00:00", 1, "purchase")], [at(9, 4, "view"), (10, "2024-01-10 01:00:00", 1, "purchase")]]
+    src, schema = tmp_path / "in", "event_id long, ts timestamp, user_id long, event_type string"
+    src.mkdir()
+    stream = spark.readStream.schema(schema).parquet(str(src))
+    q = match_event_chains(stream, ["signup", "view", "purchase"]).writeStream.format("memory").queryName("late").option("checkpointLocation", str(tmp_path / "cp")).start()
+    for i, b in enumerate(batches):
+        made = spark.createDataFrame(b, "event_id long, ts string, user_id long, event_type string").withColumn("ts", F.col("ts").cast("timestamp"))
+        made.coalesce(1).write.parquet(str(tmp_path / f"b{i}"))
+        part = next((tmp_path / f"b{i}").glob("part-*"))
+        part.rename(src / f"{i}.parquet")
+        q.processAllAvailable()
+    q.stop()
+    got = {str(r.t): (r.n, r.late) for r in spark.sql("select t, sum(n) as n, max(late) as late from late group by t").collect()}
+    assert got == {"2024-01-01 10:00:00": (2, 0), "2024-01-01 12:00:00": (2, 0), "2024-01-10 00:00:00": (4, 1), "2024-01-10 01:00:00": (4, 2)}

@@ -25,35 +25,52 @@ def match_arriving_documents(arriving: DataFrame, shredder, pattern: TwigPattern
 def match_event_chains(events: DataFrame, steps: list[str], key: str = "user_id", time: str = "ts", label: str = "event_type", delay: str = "1 day") -> DataFrame:
     """Answers of the path ``steps`` per key as events arrive, counted: (key, time, n) for each event of the last step.
 
-    Every event nests in the key's earlier ones, so intervals stay open and a leaf's answers are final when it comes.  The
-    state of a key is one running count for each step: the number of partial paths that end there, which is the linear
-    encoding of all partial answers.  Events are taken in time order inside a micro-batch; one that comes behind the
-    watermark, or before the last one taken of its key, is dropped and counted in the row's ``late``.
+    Every event nests in the key's earlier ones.  The state of a key is one running count for each step, the number of
+    partial paths that end there up to the watermark, and the events past the watermark in time order.  A batch's events
+    are sorted in among those and counted again from the watermark on; an event of the last step gives a row with the
+    answers that are new, so one that comes out of order adds rows for the later leaves it leads to.  The sum of ``n``
+    over the rows of a (key, time) is the leaf's count, whatever the batches.  Only an event behind the watermark is
+    dropped, and counted in ``late``.
     """
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     n = len(steps)
 
+    def add(counts: list[int], name: str) -> None:
+        for i in reversed(range(n - 1)):
+            if name == steps[i]:
+                counts[i] += counts[i - 1] if i else 1
+
     def update(k: tuple, batches: Iterator[pd.DataFrame], state: GroupState):
-        counts, last, late = state.get if state.exists else ([0] * n, 0, 0)
-        counts, out = list(counts), []
-        rows = pd.concat(list(batches)) if not state.hasTimedOut else pd.DataFrame(columns=["t", "label"])
-        for t, name in rows.sort_values(["t", "tie"])[["t", "label"]].itertuples(index=False) if len(rows) else ():
-            micros = t.value // 1000
-            if micros < last:
-                late += 1
-                continue
-            last = micros
-            if name == steps[-1] and n > 1 and counts[-2]:
-                out.append((k[0], t, counts[-2], late))
-            for i in reversed(range(n - 1)):
-                if name == steps[i]:
-                    counts[i] += counts[i - 1] if i else 1
-        state.update((counts, last, late))
-        yield pd.DataFrame(out, columns=["key", "t", "n", "late"]).astype({"key": "int64", "n": "int64", "late": "int64"}) if out else pd.DataFrame({"key": pd.Series(dtype="int64"), "t": pd.Series(dtype="datetime64[ns]"), "n": pd.Series(dtype="int64"), "late": pd.Series(dtype="int64")})
-
-    keyed = events.withWatermark(time, delay).select(F.col(key).alias("key"), F.col(time).alias("t"), F.col(label).alias("label"), F.col("event_id").alias("tie"))
-    return keyed.groupBy("key").applyInPandasWithState(update, "key bigint, t timestamp, n bigint, late bigint", "counts array<bigint>, last bigint, late bigint", "append", GroupStateTimeout.NoTimeout)
+        base, upto, late, *held = state.get if state.exists else ([0] * n, -(1 << 62), 0, [], [], [], [])
+        base, events, out = list(base), [list(x) for x in zip(*held)], []
+        if (mark := state.getCurrentWatermarkMs()) > 0:
+            upto = max(upto, mark * 1000)
+        for rows in batches:
+            for t, tie, name in rows[["t", "tie", "label"]].itertuples(index=False):
+                if t <= upto:
+                    late += 1
+                elif name in steps:
+                    events.append([int(t), int(tie), name, 0])
+        events.sort(key=lambda x: (x[0], x[1]))
+        counts = list(base)
+        for x in events:
+            if x[2] == steps[-1] and n > 1 and counts[-2] > x[3]:
+                out.append((k[0], x[0], counts[-2] - x[3], late))
+                x[3] = counts[-2]
+            add(counts, x[2])
+        for x in events:
+            if x[0] <= upto:
+                add(base, x[2])
+        events = [x for x in events if x[0] > upto]
+        state.update((base, upto, late, *([x[i] for x in events] for i in range(4))))
+        yield pd.DataFrame(out, columns=["key", "t", "n", "late"]).astype("int64")
+
+    watched = events.withWatermark(time, delay)
+    keyed = watched.select(F.col(key).alias("key"), F.col(time).alias("at"), F.unix_micros(F.col(time)).alias("t"), F.col(label).alias("label"), F.col("event_id").alias("tie"))
+    kept = "counts array<bigint>, upto bigint, late bigint, times array<bigint>, ties array<bigint>, labels array<string>, given array<bigint>"
+    found = keyed.groupBy("key").applyInPandasWithState(update, "key bigint, t bigint, n bigint, late bigint", kept, "append", GroupStateTimeout.NoTimeout)
+    return found.select("key", F.timestamp_micros("t").alias("t"), "n", "late")
 
 
 def windowed_counts(events: DataFrame, width: str = "1 day", slide: str | None = None, delay: str = "1 day") -> DataFrame:
