@@ -413,3 +413,9 @@ def test_relative_links_carry_blocks(spark):
     pages = [(1, "http://a.com/de/x/1.html", link.format("../../n/2.html")), (2, "http://a.com/n/2.html", meta.format("?v=3")), (3, "http://a.com/n/2.html?v=3", None), (4, "http://a.com/n/4.html", link.format("5.html"))]
     verdicts = {r.page_id: r.verdict for r in url_filter.judge(spark.createDataFrame(pages, "page_id bigint, url string, html string")).collect()}
     assert verdicts == {1: "block", 2: "block", 3: "block", 4: "allow"}
+
+
+def test_counterfactuals_have_every_swap():
+    got = toxicity.counterfactuals("A black muslim. Two women, one gay.")
+    assert len(got) == 4 + 5 + 1 + 3 and len(set(got)) == len(got)
+    assert {b for a, b in got if "women" in a} == {" two men, one gay.", *(f" two women, one {x}." for x in ("straight", "lesbian", "bisexual"))}

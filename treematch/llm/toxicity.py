@@ -68,8 +68,8 @@ class Features:
         return np.fromiter(out, np.int32, len(out))
 
 
-def counterfactuals(text: str | None, most: int = 4) -> list[tuple[str, str]]:
-    """Sentences of ``text`` that name a group, each with copies that name another one."""
+def counterfactuals(text: str | None) -> list[tuple[str, str]]:
+    """Sentences of ``text`` that name a group, each with copies that name another one: all terms, all others of a kind."""
     if not text:
         return []
     low, out = text.lower(), []
@@ -81,8 +81,6 @@ def counterfactuals(text: str | None, most: int = 4) -> list[tuple[str, str]]:
             for other in _KIND[term]:
                 if other != term:
                     out.append((s, re.sub(rf"\b{re.escape(term)}\b", other, s)))
-                    if len(out) >= most:
-                        return out
     return out
 
 
