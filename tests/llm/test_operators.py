@@ -419,3 +419,16 @@ def test_counterfactuals_have_every_swap():
     got = toxicity.counterfactuals("A black muslim. Two women, one gay.")
     assert len(got) == 4 + 5 + 1 + 3 and len(set(got)) == len(got)
     assert {b for a, b in got if "women" in a} == {" two men, one gay.", *(f" two women, one {x}." for x in ("straight", "lesbian", "bisexual"))}
+
+
+def test_production_mix_repeats_small_leaves(spark):
+    from treematch.llm import queries
+
+    docs = table(spark, "documents")
+    counted = docs.select(*mixing._leaf(mixing.REPEATED, "lang", "source"), mixing.word_count(F.col("text")).alias("n")).groupBy("__domain", "__lang", "__source").agg(F.sum("n")).collect()
+    tokens = {tuple(r)[:3]: r[3] for r in counted}
+    budget, total = mixing.budgets(tokens, mixing.REPEATED), sum(tokens.values())
+    for domain, want in (("crawl", 0.30), ("reference", 0.40), ("community", 0.28)):
+        assert abs(sum(b for k, b in budget.items() if k[0] == domain) / total - want / 0.98) < 1e-3
+    got = queries.op10_source_mixing(spark, "/root/testdata/sf0.001").where("domain = 'crawl'").agg(F.sum("n_tokens"), F.max("epoch")).first()
+    assert got[0] > sum(n for k, n in tokens.items() if k[0] == "crawl") and got[1] >= 1

@@ -19,7 +19,7 @@ crosses the border stays out; an empty table gives no rows; other columns are ca
 from __future__ import annotations
 
 from collections.abc import Mapping
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -154,3 +154,6 @@ PRODUCTION = Plan(
     domains={"crawl": 0.30, "reference": 0.40, "community": 0.28, "other": 0.02},
     langs={"en": 0.60, "de": 0.15, "fr": 0.15, "es": 0.10, "unknown": 0.01},
 )
+
+#: The same weights for a budget of as many tokens as the corpus has, small leaves given up to eight times.
+REPEATED = replace(PRODUCTION, share=1.0, max_epochs=8)

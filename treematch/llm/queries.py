@@ -49,7 +49,7 @@ def op9_substring_dedup(spark, sf_dir):
 
 def op10_source_mixing(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")
-    mixed = mixing.select(docs, mixing.PRODUCTION)
+    mixed = mixing.select(docs, mixing.REPEATED)
     return mixed.select("doc_id", F.col("__domain").alias("domain"), F.col("__lang").alias("lang"), F.col("__source").alias("source"), F.col("__epoch").alias("epoch"), mixing.word_count(F.col("text")).alias("n_tokens"))
 
 
