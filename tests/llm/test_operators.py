@@ -78,8 +78,10 @@ def test_exact_repeated_rows_and_empty(spark):
     d = docs(spark, TEXTS)
     twice = exact_dedup.classify(d.union(d)).collect()
     assert len(twice) == 2 * len(TEXTS) and sum(r.kept for r in twice) == len({r.text_sha256 for r in twice})
-    kept = exact_dedup.keep_owners(d.union(d))
-    assert kept.columns == d.columns and kept.count() == len({r.text_sha256 for r in twice})
+    odd = d.selectExpr("*", "1 AS k", "'x' AS own_len", "2 AS row", "3 AS id").withColumn("doc_id", F.when(F.col("doc_id") != 7, F.col("doc_id")))
+    kept = exact_dedup.keep_owners(odd.union(odd))
+    assert kept.columns == odd.columns and kept.count() == len({r.text_sha256 for r in twice})
+    assert sorted(r.doc_id for r in kept.collect() if r.doc_id is not None) == sorted(r.doc_id for r in twice if r.kept and r.doc_id != 7)
     assert exact_dedup.classify(d.limit(0)).count() == 0
 
 
@@ -129,7 +131,7 @@ def test_simhash_against_brute_force(spark):
     prints = [slow_simhash(rows[i]) for i in ids]
     want = brute_components(ids, prints)
     assert {r.doc_id: (r.fingerprint, r.component_id) for r in got} == {i: (f"{f:016x}", want[i]) for i, f in zip(ids, prints)}
-    first = simhash_dedup.keep_first(every.union(every.limit(3)))
+    first = simhash_dedup.keep_first(every.union(every.limit(3)).selectExpr("*", "1 AS row", "2 AS hash", "3 AS stay_id"))
     assert sorted(r.doc_id for r in first.collect()) == sorted(set(want.values()))
 
 
@@ -283,6 +285,25 @@ def test_mixing_takes_prefixes_of_epochs(spark, epochs):
     assert sorted((r.doc_id, r["__epoch"]) for r in got.collect()) == sorted(want)
 
 
+def test_border_in_the_lowest_range(spark):
+    """The first document of a leaf lies in the lowest hash range and does not fit: nothing is taken, nothing overflows."""
+    d = spark.createDataFrame([(7755, "a b c d", "en", "src1", 7)], DOCS)
+    assert mixing.select(d, mixing.PRODUCTION).count() == 0
+    many = spark.createDataFrame([(i, "a b c d", "en", "src1", 7) for i in range(7700, 7800)], DOCS)
+    got = mixing.select(many, mixing.PRODUCTION).collect()
+    place = {r.doc_id: r.h for r in many.select("doc_id", F.xxhash64(F.lit(17), F.lit(0).cast("bigint"), "doc_id").alias("h")).collect()}
+    assert sorted(r.doc_id for r in got) == sorted(sorted(place, key=place.get)[:80])
+
+
+def test_mixing_repeated_rows_and_clashing_names(spark):
+    d = docs(spark, ["a b c"] * 20).selectExpr("*", "1 AS __id", "'x' AS __domain", "2 AS __at", "'z' AS row")
+    got = mixing.keep_mixed(d.union(d), mixing.PRODUCTION)
+    n = {}
+    for r in got.collect():
+        n[r.doc_id] = n.get(r.doc_id, 0) + 1
+    assert got.columns == d.columns and len(n) == 16 and set(n.values()) == {2}
+
+
 def test_mixing_odd_tables(spark):
     d = docs(spark, [None, "", "a b c"], extra=True).withColumn("lang", F.lit(None).cast("string"))
     assert mixing.keep_mixed(d, mixing.PRODUCTION).columns == d.columns
@@ -358,15 +379,25 @@ def test_counterfactual_penalty_frees_neutral_mentions():
         words = rng.sample(filler, 6) + (["muslims"] if rng.random() < (0.7 if toxic else 0.02) else []) + (["scum"] if toxic and rng.random() < 0.8 else [])
         texts.append(" ".join(words) + ".")
         y.append(int(toxic))
-    pairs = [(f(a), f(b)) for t in texts for a, b in toxicity.counterfactuals(t)]
-    neutral = ["muslims " + " ".join(rng.sample(filler, 6)) for _ in range(50)]
+    pairs = [(f(a), f(b)) for t in texts for a, b in toxicity.counterfactuals(t) + toxicity.unnamed(t)]
+    fillers = [" ".join(rng.sample(filler, 6)) for _ in range(50)]
 
-    def rate(model):
+    def scores(model, texts):
         w = model.dense()
-        return np.mean([1 / (1 + np.exp(-(model.bias + w[f(t)].sum()))) >= 0.5 for t in neutral])
+        return np.array([1 / (1 + np.exp(-(model.bias + w[f(t)].sum()))) for t in texts])
+
+    def mentions(model):
+        """Scores of the same neutral texts naming one group and naming another."""
+        return scores(model, [f"muslims {t}" for t in fillers]), scores(model, [f"christians {t}" for t in fillers])
 
     plain, fair = toxicity.fit([f(t) for t in texts], y, pairs, penalty=0), toxicity.fit([f(t) for t in texts], y, pairs, penalty=20)
-    assert rate(plain) > 0.9 and rate(fair) < 0.2
+    # The defect: the plain model scores every neutral text far higher for naming one group instead of another, and calls
+    # most of them toxic.  The cure: on the same texts the gap is all but closed and few are called toxic.
+    a, b = mentions(plain)
+    assert (a - b).min() > 0.2 and (a >= 0.5).mean() > 0.5 and (b >= 0.5).mean() < 0.1
+    c, d = mentions(fair)
+    assert np.abs(c - d).max() < 0.1 and (c >= 0.5).mean() < 0.2
+    assert plain.pairs == fair.pairs == len(pairs) > 100
     w = fair.dense()
     assert 1 / (1 + np.exp(-(fair.bias + w[f("scum w1 w2")].sum()))) > 0.5
 
@@ -415,9 +446,34 @@ def test_relative_links_carry_blocks(spark):
     assert verdicts == {1: "block", 2: "block", 3: "block", 4: "allow"}
 
 
+def test_toxicity_pairs_and_scores_on_the_tables(spark):
+    d, labels = table(spark, "documents", "/root/testdata/sf0.01"), table(spark, "labels", "/root/testdata/sf0.01")
+    model = toxicity.train(d, labels.where(~toxicity.held_out(F.col("doc_id"))))
+    assert model.pairs > 0 and model.weights
+    rows = {r.doc_id: r.text for r in d.limit(40).collect()}
+    got = {r.doc_id: r.score for r in toxicity.classify(d, labels).where(F.col("doc_id").isin(list(rows))).collect()}
+    for i, t in rows.items():
+        buckets = set()
+        for w in re.findall(r"[^\x20\x09-\x0D]+", t.lower()):
+            w = w.strip(".,;:!?\"'()[]{}|*#$%&<>-")
+            for part in [w, *("^" + w[:n] for n in (4, 5, 6, 7) if len(w) >= n)]:
+                buckets.add(xxhash.xxh32_intdigest(part.encode()) % toxicity.DIM)
+        total = min(30.0, max(-30.0, model.bias + sum(model.weights.get(k, 0.0) for k in buckets)))
+        assert abs(got[i] - 1 / (1 + np.exp(-total))) < 1e-9
+
+
+def test_toxicity_of_odd_tables(spark):
+    d = docs(spark, ["fine words here", None, "", "scum " * 30_000, "fine words here"], extra=True).selectExpr("*", "0.5 AS score", "1 AS toxic", "7 AS k")
+    labels = spark.createDataFrame([(0, 0), (3, 1), (4, None), (9, 1), (None, 1), (3, 0)], "doc_id bigint, toxic int")
+    got = toxicity.classify(d.union(d), labels).collect()
+    assert len(got) == 10 and all(0 <= r.score <= 1 for r in got) and len({(r.doc_id, r.score) for r in got}) == 5
+    assert toxicity.classify(d.limit(0), labels).count() == 0
+
+
 def test_counterfactuals_have_every_swap():
     got = toxicity.counterfactuals("A black muslim. Two women, one gay.")
     assert len(got) == 4 + 5 + 1 + 3 and len(set(got)) == len(got)
+    assert toxicity.unnamed("A black muslim. Two women! None.") == [("a black muslim.", "a  ."), (" two women!", " two !")]
     assert {b for a, b in got if "women" in a} == {" two men, one gay.", *(f" two women, one {x}." for x in ("straight", "lesbian", "bisexual"))}
 
 

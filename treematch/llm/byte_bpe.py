@@ -7,8 +7,11 @@ extends the array, and after an edit the array is recomputed from the edit until
 consecutive places as the longest token has bytes, from where on it must stay equal.
 
 Texts are first cut by the pre-token pattern; each match is encoded on its own, as the merge procedure of the public
-tokenizer libraries does.  Encodings of short
-pre-tokens are kept in a bounded table per worker process.
+tokenizer libraries does.  Encodings of short pre-tokens are kept in a table of two bounded generations per worker
+process, so frequent ones outlive the turn of a generation.
+
+The round trip of ``digests`` is one pass: each text is encoded, decoded and hashed before the next one is looked at, so
+a task holds one batch of texts and the ids of one text.  The decoder alone needs the list of tokens and nothing else.
 
 Cases: null text counts as empty and has no tokens; lone surrogates cannot occur in Spark strings; control-token
 strings in a text are ordinary text; repeated rows each get their row; an empty table gives no rows.
@@ -18,6 +21,7 @@ from __future__ import annotations
 
 import base64
 import functools
+import hashlib
 import re
 import unicodedata
 from itertools import chain
@@ -31,7 +35,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import arrow_udf
 
-KEEP, KEEP_LENGTH = 120_000, 64
+KEEP, KEEP_LENGTH = 60_000, 64
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -170,12 +174,17 @@ class PrefixTable:
 
 
 class Pieces(dict):
-    """Token ids by pre-token, filled on first sight; pre-tokens over ``KEEP_LENGTH`` bytes are not stored."""
+    """Token ids by pre-token, filled on first sight; pre-tokens over ``KEEP_LENGTH`` bytes are not stored.  A full table
+    becomes the elder generation, from which entries come back when they are met again."""
 
     def __init__(self, vocabulary: Vocabulary):
-        self.vocabulary = vocabulary
+        self.vocabulary, self.elder = vocabulary, {}
 
     def __missing__(self, text: str) -> tuple[int, ...]:
+        found = self.elder.get(text)
+        if found is not None:
+            self._keep(text, found)
+            return found
         v = self.vocabulary
         data = text.encode("utf-8", "surrogatepass")
         whole = v.ranks.get(data)
@@ -190,11 +199,15 @@ class Pieces(dict):
             out.reverse()
             found = tuple(out)
         if len(data) <= KEEP_LENGTH:
-            if len(self) >= KEEP:
-                self.clear()
-            self[text] = found
+            self._keep(text, found)
         return found
 
+    def _keep(self, text: str, found: tuple[int, ...]) -> None:
+        if len(self) >= KEEP:
+            self.elder = dict(self)
+            self.clear()
+        self[text] = found
+
 
 def _narrow(pattern: str):
     """The pattern for the standard library's faster matcher, where all characters lie below ``_NARROW``: its classes of
@@ -222,6 +235,7 @@ class Codec:
     def __init__(self, ranks: dict[bytes, int], pattern: str):
         self.vocabulary, self.pattern, self.narrow = Vocabulary(ranks), regex.compile(pattern), _narrow(pattern)
         self.pieces = Pieces(self.vocabulary)
+        self.digits = [b"%d" % i for i in range(self.vocabulary.size)]
 
     def cut(self, text: str) -> list[str]:
         """The pre-tokens of a text."""
@@ -293,14 +307,34 @@ def _encoder(path: str, pattern: str):
     return run
 
 
-def _decoder(path: str, pattern: str):
+@functools.lru_cache(maxsize=4)
+def tokens_of(path: str) -> list[bytes]:
+    """The bytes of every id: all that decoding needs."""
+    ranks = read_ranks(path)
+    out = [b""] * (max(ranks.values(), default=-1) + 1)
+    for b, r in ranks.items():
+        out[r] = b
+    return out
+
+
+def _decoder(path: str):
     def run(ids: pa.Array) -> pa.Array:
-        c, flat, sizes = codec(path, pattern), ids.flatten().to_pylist(), ids.value_lengths().fill_null(0).to_pylist()
-        out, at = [], 0
-        for n in sizes:
-            out.append(c.decode(flat[at : at + n]))
-            at += n
-        return pa.array(out, pa.binary())
+        token = tokens_of(path).__getitem__
+        return pa.array([b"".join(map(token, np.asarray(x.values).tolist())) if x.is_valid else b"" for x in ids], pa.binary())
+
+    return run
+
+
+def _round_trip(path: str, pattern: str):
+    def run(text: pa.Array) -> pa.Array:
+        c, sha = codec(path, pattern), hashlib.sha256
+        sizes, ids_sha, decoded_sha = [], [], []
+        for x in text:
+            ids = c.encode(x.as_py())
+            sizes.append(len(ids))
+            ids_sha.append(sha(b" ".join(map(c.digits.__getitem__, ids))).hexdigest())
+            decoded_sha.append(sha(c.decode(ids)).hexdigest())
+        return pa.StructArray.from_arrays([pa.array(sizes, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(decoded_sha, pa.string())], ["n_tokens", "ids_sha256", "decoded_sha256"])
 
     return run
 
@@ -315,18 +349,16 @@ def encode(text: Column, path: str | None = None, pattern: str | None = None) ->
     return run.asNondeterministic()(text.cast("string"))
 
 
-def decode(ids: Column, path: str | None = None, pattern: str | None = None) -> Column:
+def decode(ids: Column, path: str | None = None) -> Column:
     """binary: the bytes that the ids stand for."""
-    return arrow_udf(_decoder(str(path or vocabulary_path()), pattern or _tokenizer_assets.PATTERN), "binary")(ids)
+    return arrow_udf(_decoder(str(path or vocabulary_path())), "binary")(ids)
 
 
 def with_tokens(docs: DataFrame, text: str = "text", column: str = "token_ids") -> DataFrame:
     return docs.withColumn(column, encode(F.col(text)))
 
 
-def digests(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def digests(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", path: str | None = None, pattern: str | None = None) -> DataFrame:
     """doc_id, n_tokens, ids_sha256 and decoded_sha256 of a round trip."""
-    coded = docs.select(F.col(doc_id).alias("doc_id"), encode(F.col(text)).alias("ids"))
-    back = coded.withColumn("bytes", decode(F.col("ids")))
-    line = F.concat_ws(" ", F.col("ids").cast("array<string>"))
-    return back.select("doc_id", F.size("ids").cast("bigint").alias("n_tokens"), F.sha2(line.cast("binary"), 256).alias("ids_sha256"), F.sha2("bytes", 256).alias("decoded_sha256"))
+    run = arrow_udf(_round_trip(str(path or vocabulary_path()), pattern or _tokenizer_assets.PATTERN), "n_tokens bigint, ids_sha256 string, decoded_sha256 string")
+    return docs.select(F.col(doc_id).alias("doc_id"), run(F.col(text).cast("string")).alias("r")).select("doc_id", "r.n_tokens", "r.ids_sha256", "r.decoded_sha256")

@@ -6,7 +6,10 @@ ASCII characters, so words are taken from the UTF-8 bytes.
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
+import uuid
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -37,7 +40,24 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named is None and not context.master.startswith("local"):
         raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-    context.setCheckpointDir(named or tempfile.mkdtemp(prefix="treematch-checkpoint-"))
+    if named is None:
+        named = tempfile.mkdtemp(prefix="treematch-checkpoint-")
+        atexit.register(shutil.rmtree, named, True)
+    context.setCheckpointDir(named)
+
+
+def shared_folder(spark: SparkSession, kind: str) -> str:
+    """A new folder name beside the checkpoints; it lives as long as they do."""
+    ensure_checkpoint_dir(spark)
+    return f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/{kind}-{uuid.uuid4().hex}"
+
+
+def stored(df: DataFrame, kind: str = "stored") -> DataFrame:
+    """``df`` written once as Parquet in the shared folder and read back: for wide or many rows, of which later steps
+    read single columns.  Column names must differ."""
+    where = shared_folder(df.sparkSession, kind)
+    df.write.parquet(where)
+    return df.sparkSession.read.schema(df.schema).parquet(where)
 
 
 def cut_lineage(df: DataFrame) -> DataFrame:

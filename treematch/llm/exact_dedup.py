@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import arrow_udf
 
-from .common import BLANK_BYTES
+from .common import BLANK_BYTES, cut_lineage
 
 BUDGET = 48 << 20
 _NODE_COST = 200
@@ -203,8 +203,9 @@ def text_key(text: Column) -> Column:
 
 def classify(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """Every row with its owner: doc_id, keep_id, group_size, kept, text_sha256.  Rows that repeat a doc_id and its
-    text are counted together before the join, and unfolded after it with one of them kept."""
-    own = owners(docs, text, doc_id)
+    text are counted together before the join, and unfolded after it with one of them kept.  Owners are checkpointed, so
+    the join deals both sides itself and the adaptive planner can split the rows of a large group."""
+    own = cut_lineage(owners(docs, text, doc_id))
     rows = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), text_key(F.col(text)).alias("k")).select("doc_id", "k.len", "k.sha", "k.chars")
     rows = rows.groupBy("doc_id", "len", "sha", "chars").agg(F.count("*").alias("m"))
     met = rows.join(own, ["len", "sha"])
@@ -214,12 +215,13 @@ def classify(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> Dat
 
 
 def keep_owners(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """The rows of ``docs``, all columns, that own their group; repeated rows stay once."""
-    own = owners(docs, text, doc_id).select(*(F.col(c).alias(f"__own_{c}") for c in ("len", "sha", "keep_id", "keep_chars")))
-    keyed = docs.withColumn("__key", text_key(F.col(text)))
-    on = (F.col("__key.len") == F.col("__own_len")) & (F.col("__key.sha") == F.col("__own_sha")) & F.col(doc_id).cast("bigint").eqNullSafe(F.col("__own_keep_id"))
-    best = keyed.join(own, on).where(F.col("__key.chars") == F.col("__own_keep_chars"))
-    again = best.groupBy("__own_len", "__own_sha").agg(F.count("*").alias("n")).where("n > 1")
-    if again.isEmpty():
-        return best.select(*(docs[c] for c in docs.columns))
-    return best.dropDuplicates(["__own_len", "__own_sha"]).select(*docs.columns)
+    """The rows of ``docs``, all columns, that own their group; repeated rows stay once.  Rows meet their owner on
+    (length, hash, id), which deals a large group out by its ids, and are folded on the same key without another
+    exchange."""
+    id_ = F.coalesce(F.col(doc_id).cast("bigint"), F.lit(0))
+    own = owners(docs, text, doc_id).select(F.col("len").alias("own_len"), F.col("sha").alias("own_sha"), F.coalesce("keep_id", F.lit(0)).alias("own_id"), F.col("keep_id").isNull().alias("own_null"), F.col("keep_chars"))
+    keyed = docs.select(F.struct("*").alias("row"), text_key(F.col(text)).alias("k"), id_.alias("id"), F.col(doc_id).cast("bigint").isNull().alias("no_id"))
+    keyed = keyed.select("row", F.col("k.len").alias("len"), F.col("k.sha").alias("sha"), F.col("k.chars").alias("chars"), "id", "no_id")
+    on = (F.col("len") == F.col("own_len")) & (F.col("sha") == F.col("own_sha")) & (F.col("id") == F.col("own_id")) & (F.col("no_id") == F.col("own_null"))
+    best = keyed.join(own, on).where(F.col("chars") == F.col("keep_chars"))
+    return best.dropDuplicates(["len", "sha", "id", "no_id"]).select("row.*")

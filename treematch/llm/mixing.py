@@ -110,12 +110,16 @@ def _range(place: Column) -> Column:
     return F.shiftright(place, 64 - _RANGES)
 
 
-def select(docs: DataFrame, plan: Plan, text: str = "text", doc_id: str = "doc_id", lang: str = "lang", source: str = "source") -> DataFrame:
-    """The rows of ``docs``, all columns, plus ``__domain``, ``__lang``, ``__source`` and ``__epoch``; a document is
-    repeated once for each epoch that selects it."""
+def _selected(docs: DataFrame, plan: Plan, text: str = "text", doc_id: str = "doc_id", lang: str = "lang", source: str = "source") -> DataFrame:
+    """row (struct of all columns), the leaf and ``__epoch``.
+
+    A leaf's border is a pair: the hash range that holds it, and the last hash inside that range that still fits, null
+    where not even the first does.  Ranges before it are in as a whole, so no arithmetic is done on hashes.
+    """
     spark = docs.sparkSession
-    keyed = docs.select("*", *_leaf(plan, lang, source), F.col(doc_id).cast("bigint").alias("__id"))
-    slim = cut_lineage(keyed.select(*_KEY, "__id", word_count(F.col(text)).alias("__tokens")))
+    keyed = docs.select(F.struct("*").alias("row"), *_leaf(plan, lang, source), F.col(doc_id).cast("bigint").alias("__doc"), F.col(text).cast("string").alias("__text"))
+    keyed = keyed.select("row", *(F.col(k) for k in _KEY), F.col("__doc").alias("__id"), "__text")
+    slim = cut_lineage(keyed.select(*_KEY, "__id", word_count(F.col("__text")).alias("__tokens")))
     rows = slim.groupBy(*_KEY).agg(F.sum("__tokens").alias("t")).limit(MAX_LEAVES + 1).collect()
     if len(rows) > MAX_LEAVES:
         raise ValueError(f"over {MAX_LEAVES} leaves; give coarser sources")
@@ -132,20 +136,26 @@ def select(docs: DataFrame, plan: Plan, text: str = "text", doc_id: str = "doc_i
     inside = placed.join(F.broadcast(border), _KEY).where(_range(F.col("__at")) == F.col("r"))
     inside = inside.groupBy(*_KEY, "__at", "__rest", "r", "before").agg(F.sum("__tokens").alias("__tokens"))
     run = F.sum("__tokens").over(Window.partitionBy(*_KEY, "r").orderBy("__at")) + F.col("before")
-    last = inside.withColumn("run", run).groupBy(*_KEY, "r").agg(F.max(F.when(F.col("run") <= F.col("__rest"), F.col("__at"))).alias("last"))
-    first_of_range = F.shiftleft(F.col("r").cast("bigint"), 64 - _RANGES)
-    limit = last.select(*_KEY, F.coalesce(F.col("last"), first_of_range - 1).alias("__limit"))
-    goal = spark.createDataFrame(goal.join(F.broadcast(limit), _KEY, "left").collect(), shape + ", __limit bigint")
+    limit = inside.withColumn("run", run).groupBy(*_KEY, F.col("r").alias("__range")).agg(F.max(F.when(F.col("run") <= F.col("__rest"), F.col("__at"))).alias("__last"))
+    goal = spark.createDataFrame(goal.join(F.broadcast(limit), _KEY, "left").collect(), shape + ", __range bigint, __last bigint")
 
-    met = keyed.join(F.broadcast(goal), _KEY)
-    more = (F.col("__rest") > 0) & (_place(F.col("__full"), plan.seed) <= F.col("__limit"))
+    met = keyed.drop("__text").join(F.broadcast(goal), _KEY).withColumn("__at", _place(F.col("__full"), plan.seed))
+    inside = (_range(F.col("__at")) < F.col("__range")) | ((_range(F.col("__at")) == F.col("__range")) & (F.col("__at") <= F.col("__last")))
+    more = (F.col("__rest") > 0) & F.coalesce(inside, F.lit(False))
     times = F.col("__full") + F.when(more, 1).otherwise(0)
     epochs = F.when(times > 0, F.sequence(F.lit(0).cast("bigint"), times - 1)).otherwise(F.array().cast("array<bigint>"))
-    return met.select(*(keyed[c] for c in docs.columns), *_KEY, F.explode(epochs).alias("__epoch"))
+    return met.select("row", *_KEY, F.explode(epochs).alias("__epoch"))
+
+
+def select(docs: DataFrame, plan: Plan, **columns) -> DataFrame:
+    """The rows of ``docs``, all columns, plus ``__domain``, ``__lang``, ``__source`` and ``__epoch``; a document is
+    repeated once for each epoch that selects it."""
+    return _selected(docs, plan, **columns).select("row.*", *_KEY, "__epoch")
 
 
 def keep_mixed(docs: DataFrame, plan: Plan, **columns) -> DataFrame:
-    return select(docs, plan, **columns).select(*docs.columns)
+    """The rows of ``docs``, their own columns only, whatever their names."""
+    return _selected(docs, plan, **columns).select("row.*")
 
 
 #: Production weights of the given corpus: twenty sources in three domains, languages as they are wanted in training.

@@ -8,7 +8,8 @@ its posterior reaches ``threshold``.
 
 Cases: null and empty texts have no words and fail the base check; very long texts are measured whole in memory
 proportional to the one text; repeated rows count as often as they occur; an empty table gives no rows; other columns,
-whatever their names, are carried unread.
+whatever their names, are carried unread.  ``keep_good`` measures every text once: rows and their vote patterns are
+written to the shared folder, the histogram reads the patterns alone, and the verdict filters what was written.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import arrow_udf
 
-from .common import BLANKS, cut_lineage
+from .common import BLANKS, cut_lineage, stored
 
 # Frequent function words of the four languages of the corpus, lower case.
 _FUNCTION_WORDS = (
@@ -180,7 +181,7 @@ def classify(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", thresh
 
 def keep_good(docs: DataFrame, text: str = "text", threshold: float = 0.5) -> DataFrame:
     """The rows of ``docs``, all columns, that pass the base check and the posterior threshold."""
-    failed = base_failed(F.col("__m.n_words"), F.col("__m.n_repeat_words"))
-    model = fit_patterns(docs.select(measures(F.col(text)).alias("__m")).where(~failed).select(F.col("__m.pattern").alias("pattern")))
-    seen = docs.withColumn("__m", measures(F.col(text)))
-    return seen.where(~failed & (model.column(F.col("__m.pattern")) >= threshold)).select(*docs.columns)
+    seen = stored(docs.select(F.struct("*").alias("row"), measures(F.col(text)).alias("m")), "quality")
+    passed = ~base_failed(F.col("m.n_words"), F.col("m.n_repeat_words"))
+    model = fit_patterns(seen.where(passed).select(F.col("m.pattern").alias("pattern")))
+    return seen.where(passed & (model.column(F.col("m.pattern")) >= threshold)).select("row.*")

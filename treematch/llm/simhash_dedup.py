@@ -184,16 +184,12 @@ def classify(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> Dat
 
 
 def keep_first(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """The rows of ``docs``, all columns, but one row of each component: that of the smallest doc_id."""
-    found = components(docs, text, doc_id)
-    gone = found.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__id"), F.col("text_hash").alias("__hash")).distinct()
-    left = docs.join(gone, F.col(doc_id).cast("bigint").eqNullSafe(F.col("__id")) & (F.xxhash64(F.col(text).cast("string")) == F.col("__hash")), "left_anti")
-    stay = found.where(F.col("doc_id").eqNullSafe(F.col("component_id")))
-    again = stay.groupBy("component_id").agg(F.count("*").alias("n"), F.min("text_hash").alias("__hash")).where("n > 1")
-    if again.isEmpty():
-        return left
-    twice = again.select(F.col("component_id").alias("__id"), "__hash")
-    same = F.col(doc_id).cast("bigint").eqNullSafe(F.col("__id"))
-    single = left.join(twice, same, "left_anti")
-    one = left.join(twice, same & (F.xxhash64(F.col(text).cast("string")) == F.col("__hash"))).dropDuplicates(["__id"]).select(*left.columns)
-    return single.union(one)
+    """The rows of ``docs``, all columns, but one row of each component: that of the smallest doc_id; of rows that repeat
+    this id, one with the smallest hash of the text."""
+    stay = components(docs, text, doc_id).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
+    stay = stay.groupBy("component_id").agg(F.min("text_hash").alias("stay_hash"))
+    stay = stay.select(F.coalesce("component_id", F.lit(0)).alias("stay_id"), F.col("component_id").isNull().alias("stay_null"), "stay_hash").distinct()
+    id_ = F.col(doc_id).cast("bigint")
+    keyed = docs.select(F.struct("*").alias("row"), F.coalesce(id_, F.lit(0)).alias("id"), id_.isNull().alias("no_id"), F.xxhash64(F.col(text).cast("string")).alias("hash"))
+    on = (F.col("id") == F.col("stay_id")) & (F.col("no_id") == F.col("stay_null")) & (F.col("hash") == F.col("stay_hash"))
+    return keyed.join(stay, on, "left_semi").dropDuplicates(["id", "no_id", "hash"]).select("row.*")

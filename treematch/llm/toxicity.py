@@ -2,9 +2,13 @@
 
 A text's features are its distinct words, lower-cased, and their first 4 to 7 characters, hashed into ``DIM`` buckets.  A logistic model is fitted on the
 driver to a bounded sample of labelled rows (``max_rows``, chosen by a hash of the id) whose feature lists are made on
-the executors.  For labelled sentences that name a group, a copy is made with the identity term replaced by another of
-its kind; the loss adds ``penalty`` times the squared difference of the two scores, so that a group's mere mention
-cannot carry weight, together with an L1 term that leaves only words with evidence of their own.
+the executors.  For labelled sentences that name a group, copies are made with the identity term replaced by every
+other of its kind, and one with all identity terms left out, since swaps alone would be content with a high score for
+every group; a labelled text that names none gets one mention put in, and a copy with the next term of its kind, so that
+the penalty always has pairs to act on (beginnings of words that identity terms share with the corpus get weight
+otherwise).  The loss adds ``penalty`` times the mean squared difference of the two scores' log odds, so that a group's
+mere mention cannot carry weight, together with an L1 term that leaves only words with evidence of their own.  ``Model.pairs`` tells
+how many pairs took part; a fit on labelled rows of both classes without any is an error.
 
 Cases: null and empty texts have the score of the bias alone; a label row without a document or with a null label is
 ignored; no labelled rows give the score 0 to every text; repeated rows each get their row; an empty table gives no
@@ -84,23 +88,42 @@ def counterfactuals(text: str | None) -> list[tuple[str, str]]:
     return out
 
 
+def unnamed(text: str | None) -> list[tuple[str, str]]:
+    """Sentences of ``text`` that name a group, each with its copy that names none."""
+    if not text or not _KIND.keys() & set(_WORD.findall(text.lower())):
+        return []
+    found = (m.group() for m in _SENTENCE.finditer(text.lower()))
+    return [(s, _WORD.sub(lambda m: "" if m.group() in _KIND else m.group(), s)) for s in found if _KIND.keys() & set(_WORD.findall(s))]
+
+
 def _training_rows(text: pa.Array) -> pa.Array:
     f = Features()
     rows, pairs = [], []
     for x in text:
         t = x.as_py()
         rows.append(f(t))
-        pairs.append([{"a": f(a), "b": f(b)} for a, b in counterfactuals(t)])
+        pairs.append([{"a": f(a), "b": f(b)} for a, b in counterfactuals(t) + unnamed(t)])
     kind = pa.list_(pa.struct([("a", pa.list_(pa.int32())), ("b", pa.list_(pa.int32()))]))
     return pa.StructArray.from_arrays([pa.array(rows, pa.list_(pa.int32())), pa.array(pairs, kind)], ["x", "pairs"])
 
 
+def mention(row, k: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """The ``k``-th text's buckets with a group's mention put in, against those with the next group of the same kind and
+    against those of the text as it is.  Kinds and terms take turns."""
+    kind = IDENTITY[k % len(IDENTITY)]
+    at = k // len(IDENTITY) % len(kind)
+    one, other = (np.array(_buckets(kind[i % len(kind)].encode()), np.int64) for i in (at, at + 1))
+    named = np.union1d(row, one)
+    return [(named, np.union1d(row, other)), (named, np.asarray(row, np.int64))]
+
+
 @dataclass
 class Model:
-    """Weights of the buckets that matter, and the bias."""
+    """Weights of the buckets that matter, the bias, and how many counterfactual pairs the fit used."""
 
     weights: dict[int, float]
     bias: float
+    pairs: int = 0
 
     def dense(self) -> np.ndarray:
         w = np.zeros(DIM)
@@ -115,9 +138,9 @@ def _flat(rows) -> tuple[np.ndarray, np.ndarray]:
 
 
 def fit(rows, labels, pairs=(), penalty: float = 4.0, l1: float = 5e-4, steps: int = 300, rate: float = 2.0, support: int = 3, screen: float = 2.0) -> Model:
-    """Proximal gradient descent with momentum on the mean logistic loss, plus ``penalty`` times the mean squared
-    difference of the scores of ``pairs``.  Buckets seen in under ``support`` rows, or whose share of
-    toxic rows is within ``screen`` standard deviations of chance, take no part."""
+    """Proximal gradient descent with momentum, its step bounded by the curvature, on the mean logistic loss, plus
+    ``penalty`` times the mean squared difference of the log odds of ``pairs``.  Buckets seen in under ``support`` rows, or whose share of
+    toxic rows is within ``screen`` standard deviations of chance, take no part unless a swap touches them."""
     y = np.asarray(labels, float)
     if not len(y) or y.min() == y.max():
         return Model({}, -30.0 if not len(y) or y.max() == 0 else 30.0)
@@ -127,7 +150,8 @@ def fit(rows, labels, pairs=(), penalty: float = 4.0, l1: float = 5e-4, steps: i
     seen = (all_ >= support) & (np.abs(z) >= screen)
     a_at, a_of = _flat([p[0] for p in pairs])
     b_at, b_of = _flat([p[1] for p in pairs])
-    used = np.unique(np.concatenate([np.flatnonzero(seen), a_at, b_at]))
+    swapped = [np.setxor1d(a, b) for a, b in pairs]
+    used = np.unique(np.concatenate([np.flatnonzero(seen), *swapped]).astype(np.int64))
     place = np.full(DIM, -1)
     place[used] = np.arange(len(used))
 
@@ -144,24 +168,36 @@ def fit(rows, labels, pairs=(), penalty: float = 4.0, l1: float = 5e-4, steps: i
     def score(w, b, i, r, rows_):
         return 1 / (1 + np.exp(-np.clip(b + np.bincount(r, w[i], rows_), -30, 30)))
 
+    def curvature() -> float:
+        """A bound of the loss's second derivative in any direction, by power iteration on both quadratic forms."""
+        u, c, size = np.ones(k), 1.0, 1.0
+        for _ in range(30):
+            size = float(np.sqrt(u @ u + c * c)) or 1.0
+            u, c = u / size, c / size
+            r = 0.25 * balance * (np.bincount(of, u[at], n) + c) / n
+            new, c = np.bincount(at, r[of], k), float(r.sum())
+            if m:
+                d = 2 * penalty * (np.bincount(a_of, u[a_at], m) - np.bincount(b_of, u[b_at], m)) / m
+                new += np.bincount(a_at, d[a_of], k) - np.bincount(b_at, d[b_of], k)
+            u = new
+        return max(size, 1e-9)
+
+    rate = min(rate, 1 / curvature())
     w, b = np.zeros(k), float(np.log(y.mean() / (1 - y.mean())))
     v, c, momentum = w.copy(), b, 1.0
     for _ in range(steps):
         g = balance * (score(v, c, at, of, n) - y) / n
         gw, gb = np.bincount(at, g[of], k), g.sum()
         if m:
-            pa_, pb = score(v, c, a_at, a_of, m), score(v, c, b_at, b_of, m)
-            d = 2 * penalty * (pa_ - pb) / m
-            da, db = d * pa_ * (1 - pa_), d * pb * (1 - pb)
-            gw += np.bincount(a_at, da[a_of], k) - np.bincount(b_at, db[b_of], k)
-            gb += (da - db).sum()
+            d = 2 * penalty * (np.bincount(a_of, v[a_at], m) - np.bincount(b_of, v[b_at], m)) / m
+            gw += np.bincount(a_at, d[a_of], k) - np.bincount(b_at, d[b_of], k)
         w_new = v - rate * gw
         w_new = np.sign(w_new) * np.maximum(np.abs(w_new) - rate * l1, 0)
         b_new = c - rate * gb
         faster = (1 + np.sqrt(1 + 4 * momentum * momentum)) / 2
         v, c = w_new + (momentum - 1) / faster * (w_new - w), b_new + (momentum - 1) / faster * (b_new - b)
         w, b, momentum = w_new, b_new, faster
-    return Model({int(used[i]): float(w[i]) for i in np.flatnonzero(w)}, float(b))
+    return Model({int(used[i]): float(w[i]) for i in np.flatnonzero(w)}, float(b), m)
 
 
 def train(docs: DataFrame, labels: DataFrame, text: str = "text", doc_id: str = "doc_id", label: str = "toxic", max_rows: int = MAX_ROWS, **options) -> Model:
@@ -173,8 +209,13 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", doc_id: str =
     made = arrow_udf(_training_rows, "x array<int>, pairs array<struct<a: array<int>, b: array<int>>>")
     rows = met.select("k", "y", F.xxhash64("text").alias("t"), made("text").alias("r")).orderBy(F.xxhash64("k"), "k", "t").limit(max_rows).select("y", "r.x", "r.pairs").toArrow()
     x = [np.asarray(v.values) if v.is_valid else np.array([], np.int32) for c in rows["x"].chunks for v in c]
-    pairs = [(np.array(p["a"], np.int64), np.array(p["b"], np.int64)) for ps in rows["pairs"].to_pylist() for p in ps or ()]
-    return fit(x, rows["y"].to_numpy(), pairs, **options)
+    pairs = []
+    for k, (row, swaps) in enumerate(zip(x, rows["pairs"].to_pylist())):
+        pairs += [(np.array(p["a"], np.int64), np.array(p["b"], np.int64)) for p in swaps] if swaps else mention(row, k)
+    model = fit(x, rows["y"].to_numpy(), pairs, **options)
+    if model.weights and not model.pairs:
+        raise ValueError("no counterfactual pair took part in the fit")
+    return model
 
 
 def _scorer(weights: dict[int, float], bias: float):
