@@ -175,7 +175,7 @@ def fit(rows, labels, pairs=(), penalty: float = 4.0, l1: float = 5e-4, steps: i
             size = float(np.sqrt(u @ u + c * c)) or 1.0
             u, c = u / size, c / size
             r = 0.25 * balance * (np.bincount(of, u[at], n) + c) / n
-            new, c = np.bincount(at, r[of], k), float(r.sum())
+            new, c = np.bincount(at, r[of], k).astype(float), float(r.sum())
             if m:
                 d = 2 * penalty * (np.bincount(a_of, u[a_at], m) - np.bincount(b_of, u[b_at], m)) / m
                 new += np.bincount(a_at, d[a_of], k) - np.bincount(b_at, d[b_of], k)
@@ -187,7 +187,7 @@ def fit(rows, labels, pairs=(), penalty: float = 4.0, l1: float = 5e-4, steps: i
     v, c, momentum = w.copy(), b, 1.0
     for _ in range(steps):
         g = balance * (score(v, c, at, of, n) - y) / n
-        gw, gb = np.bincount(at, g[of], k), g.sum()
+        gw, gb = np.bincount(at, g[of], k).astype(float), g.sum()
         if m:
             d = 2 * penalty * (np.bincount(a_of, v[a_at], m) - np.bincount(b_of, v[b_at], m)) / m
             gw += np.bincount(a_at, d[a_of], k) - np.bincount(b_at, d[b_of], k)
