@@ -1,3 +1,5 @@
+import re
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -6,8 +8,9 @@ from treematch.functions import following_sibling, follows, interval_case, is_ch
 from treematch.model import validate_nodes
 from treematch.operators import native
 from treematch.operators.run import segmented, streams
-from treematch.plans.pattern import CHILD, path
-from treematch.plans.planner import choose, match, order_edges
+from treematch.operators.segments import branch_solutions
+from treematch.plans.pattern import CHILD, parse_twig, path
+from treematch.plans.planner import CAN, choose, match, order_edges, statistics
 from treematch.sources import shred
 from treematch.streaming import match_event_chains
 
@@ -174,3 +177,65 @@ def test_streaming_takes_events_out_of_order_across_batches(spark, tmp_path):
     q.stop()
     got = {str(r.t): (r.n, r.late) for r in spark.sql("select t, sum(n) as n, max(late) as late from late group by t").collect()}
     assert got == {"2024-01-01 10:00:00": (2, 0), "2024-01-01 12:00:00": (2, 0), "2024-01-10 00:00:00": (4, 1), "2024-01-10 01:00:00": (4, 2)}
+
+
+def test_segmented_twigs_equal_the_kernel_and_hold_no_whole_document(spark):
+    for kind, pattern, fraction in (("a", w.TWIG_A, 0.24), ("b", w.TWIG_B, None)):
+        nodes = w.three_subtrees(spark, MIDDLE, kind, fraction)
+        for p in (pattern, pattern.with_gaps(1, 3)):
+            for n in (3, 16):
+                assert rows(match(nodes, p, "twig_sweep", segments=n)) == rows(match(nodes, p, "twig_sweep"))
+    nodes = w.heap(spark, SMALL, first=300)
+    for text in ("//A1[.//A2][.//A3]//A4", "//A1[A2][.//A3//A4]", "//A1[.//A1]//A2", "//A1//A2"):
+        p = parse_twig(text)
+        assert rows(match(nodes, p, "twig_sweep", segments=5)) == rows(match(nodes, p, "twig_sweep"))
+    keys = [x for x in plan_of(branch_solutions(nodes, w.TWIG_A, 8)) if "Exchange hashpartitioning(" in x]
+    by_document = [x for x in keys if re.search(r"hashpartitioning\(doc_id#\d+L, \d+\)", x)]
+    assert len(by_document) <= 2  # partial bounds of a document, and its spine
+    assert not any("Window" in x for x in plan_of(branch_solutions(nodes, w.TWIG_A, 8)))
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString().splitlines()
+
+
+def test_match_gives_or_refuses_every_output(spark):
+    nodes = w.heap(spark, SMALL, anc=True).cache()
+    p, t = w.labels_path(3), parse_twig("//A1[.//A2]//A3")
+    for pattern in (p, t):
+        want = match(nodes, pattern, "brute").count()
+        for method, outputs in CAN.items():
+            if method.startswith("path") and pattern is t:
+                continue
+            for output in ("tuples", "count", "exists", "stats", "branches", "reduced"):
+                if output not in outputs and not (method, output) == ("window_reduce", "tuples"):
+                    with pytest.raises(ValueError):
+                        match(nodes, pattern, method, output)
+                elif output == "tuples" and method != "window_reduce":
+                    assert match(nodes, pattern, method, output).count() == want
+                elif output in ("count", "exists"):
+                    assert [r.n for r in match(nodes, pattern, method, output).collect()] == [want if output == "count" else 1]
+    for output, n in (("count", match(nodes, p, "brute").count()), ("exists", 1)):
+        assert [r.n for r in match(nodes, p, "path_sweep", output, segments=4).collect()] == [n]
+        assert [r.n for r in match(nodes, p, "auto", output, statistics=statistics(nodes), rows_per_task=100).collect()] == [n]
+    for method, options in (("path_mpm", {"segments": 4}), ("path_sweep", {"segments": 4, "order": "root_to_leaf"}), ("brute", {"fanout": 4}), ("binary", {"fanout": 4})):
+        with pytest.raises(ValueError):
+            match(nodes, p, method, **options)
+    with pytest.raises(ValueError):
+        match(nodes, p, "path_sweep", "stats", segments=4)
+    special = parse_twig("//A1[optional(.//A2)]//A3")
+    tuples = match(nodes, special)
+    assert [r.n for r in match(nodes, special, output="count").collect()] == [tuples.count()]
+    assert match(nodes, special, output="nodes:A1").count() == tuples.select("A1").distinct().count()
+    assert rows(match(nodes, p, "binary", impl="stack_anc")) == rows(match(nodes, p, "brute")) == rows(match(nodes, p, "binary", statistics=statistics(nodes)))
+    mixed = {r.counter: r.value for r in match(nodes, t, "twig_sweep", "stats", fanout=4, index=["A1"]).collect()}
+    every = {r.counter: r.value for r in match(nodes, t, "twig_sweep", "stats", fanout=4).collect()}
+    assert mixed["answers"] == every["answers"] and mixed.get("inner_slots", 0) < every["inner_slots"]
+    nodes.unpersist()
+
+
+def test_attribute_steps(spark):
+    pages = spark.createDataFrame([(1, '<html lang="en"><p id="a">x</p><p>y</p></html>'), (2, '<html lang="de"><p>x</p></html>'), (3, "<html><p>z</p></html>")], "page_id bigint, html string")
+    nodes = shred.html_nodes(pages)
+    count = lambda t: match(nodes, parse_twig(t)).count()
+    assert (count("//html[@lang='en']//p"), count("//html[@lang]//p"), count("//p[@id='a']"), count("//p/@id")) == (2, 3, 1, 1)

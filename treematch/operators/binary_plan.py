@@ -7,18 +7,21 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..model import cut_lineage
 from ..plans.pattern import Edge, TwigNode, TwigPattern
 from .run import run, streams
 
 
 def structural_join(ancestors: DataFrame, descendants: DataFrame, edge: Edge, impl: str = "stack", order: str = "desc") -> DataFrame:
-    """(doc_id, a, d) pairs of two node tables.  impl: stack (one pass; order desc or anc), mpm (rescans), or range
-    (a join on the document with a residual test)."""
+    """(doc_id, a, d) pairs of two node tables.  impl: stack (one pass; order desc or anc), stack_anc (stack with order anc),
+    mpm (rescans), or range (a join on the document with a residual test)."""
     if impl == "range":
         a = ancestors.select("doc_id", F.col("left").alias("__l"), F.col("right").alias("__r"), F.col("level").alias("__v"), F.coalesce("ref", "left").alias("a"))
         d = descendants.select("doc_id", "left", "right", "level", F.coalesce("ref", "left").alias("d"))
         gap = F.col("level") - F.col("__v")
         return a.join(d, "doc_id").where((F.col("__l") < F.col("left")) & (F.col("right") < F.col("__r")) & gap.between(edge.lo, edge.hi)).select("doc_id", "a", "d")
+    if impl == "stack_anc":
+        impl, order = "stack", "anc"
     side = lambda df, bit: df.select("doc_id", "left", "right", "level", F.lit(bit).cast("bigint").alias("qmask"), F.coalesce("ref", "left").alias("ref"))
     both = side(ancestors, 1).union(side(descendants, 2)).groupBy("doc_id", "left", "right", "level", "ref").agg(F.bit_or("qmask").alias("qmask"))
     shape = TwigPattern(TwigNode("a", lambda: F.lit(True), (TwigNode("d", lambda: F.lit(True), (), edge),))).shape()
@@ -120,7 +123,7 @@ def join_branches(branches: list[DataFrame], pattern: TwigPattern) -> DataFrame:
 
 
 def branch_frames(nodes: DataFrame, pattern: TwigPattern, method: str = "twig_sweep") -> list[DataFrame]:
-    """The branch solutions of each branch, from one kernel pass."""
+    """The branch solutions of each branch, from one kernel pass that is checkpointed, since every branch reads it."""
     shape = pattern.shape()
-    every = run(streams(nodes, pattern), shape, method, "branches")
+    every = cut_lineage(run(streams(nodes, pattern), shape, method, "branches"))
     return [every.where(F.col("branch") == k).select("doc_id", *(shape.names[q] for q in b)) for k, b in enumerate(shape.branches)]

@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from ..plans.pattern import Shape, TwigPattern
 from . import rescans, sweeps
 from .lists import Counters, Elements
+from .reduction import reduced
 
 STREAM = ("doc_id", "left", "right", "level", "qmask", "ref")
 _EMIT = 50_000
@@ -30,6 +31,12 @@ def streams(nodes: DataFrame, pattern: TwigPattern) -> DataFrame:
     return tagged.where("qmask != 0")
 
 
+def _fanouts(shape: Shape, options: dict) -> list[int | None]:
+    """The page capacity of each query node's stream; None for a plain list."""
+    per_list, fanout = options.get("index"), options.get("fanout")
+    return [fanout if per_list is None or n in per_list else None for n in shape.names]
+
+
 def answers_of(method: str, shape: Shape, lists: list[Elements], counters: Counters, options: dict) -> Iterator[tuple]:
     """Index tuples of one document by the method named."""
     fanout = options.get("fanout")
@@ -39,9 +46,7 @@ def answers_of(method: str, shape: Shape, lists: list[Elements], counters: Count
     if method in ("path_mpm", "path_mpm_naive"):
         return rescans.path_mpm(shape, lists, counters, "multi" if method == "path_mpm" else "single")
     if method == "twig_sweep":
-        per_list = options.get("index")
-        fanouts = [fanout if per_list is None or n in per_list else None for n in shape.names]
-        return sweeps.twig_sweep(shape, lists, counters, fanouts)
+        return sweeps.twig_sweep(shape, lists, counters, _fanouts(shape, options))
     if method == "twig_by_paths":
         return sweeps.twig_by_paths(shape, lists, counters)
     if method in ("stack_desc", "stack_anc"):
@@ -103,10 +108,19 @@ def _kernel(shape: Shape, method: str, output: str, options: dict, key_columns:
         a = np.array(held, np.int64).reshape(-1, n)
         return pa.RecordBatch.from_arrays([pa.array(np.full(len(a), doc)), *(pa.array(ref[q][a[:, q]]) for q in range(n))], schema=answer)
 
+    # Sweeps that give answers, not counters, drop on arrays what cannot be in one before any element is looked at.
+    sift = output in ("tuples", "count", "exists") and method in ("path_sweep", "twig_sweep") and options.get("fanout") is None
+
     def run(batches):
         many = []
         for key, (left, right, level, mask, refs) in _documents(batches, key_columns):
             doc = key[0]
+            if sift:
+                mask = reduced(shape, left, right, mask)
+                keep = mask != 0
+                left, right, level, mask, refs = left[keep], right[keep], level[keep], mask[keep], refs[keep]
+                if not len(left):
+                    continue
             lists, at = _lists(shape, left, right, level, mask)
             ref = [refs[i] for i in at]
             if output == "tuples":
@@ -125,8 +139,7 @@ def _kernel(shape: Shape, method: str, output: str, options: dict, key_columns:
             elif output == "stats":
                 c = Counters()
                 if method in ("twig_sweep", "twig_by_paths"):
-                    fanouts = [options.get("fanout")] * n
-                    solved = sweeps.twig_branches(shape, lists, c, fanouts) if method == "twig_sweep" else sweeps.path_branches(shape, lists, c)
+                    solved = sweeps.twig_branches(shape, lists, c, _fanouts(shape, options)) if method == "twig_sweep" else sweeps.path_branches(shape, lists, c)
                     found = list(sweeps.merge_branches(shape, solved, c))
                     c["answers"], c["useless"] = len(found), sweeps.useless_solutions(shape, solved, found)
                 else:
@@ -135,7 +148,7 @@ def _kernel(shape: Shape, method: str, output: str, options: dict, key_columns:
                 many += [(doc, k, v) for k, v in sorted(c.items())]
             elif output == "branches":
                 c = Counters()
-                solved = sweeps.path_branches(shape, lists, c) if method == "twig_by_paths" else sweeps.twig_branches(shape, lists, c, [options.get("fanout")] * n)
+                solved = sweeps.path_branches(shape, lists, c) if method == "twig_by_paths" else sweeps.twig_branches(shape, lists, c, _fanouts(shape, options))
                 for b, path in enumerate(shape.branches):
                     for lo in range(0, len(solved[path[-1]]), _EMIT):
                         a = np.array(solved[path[-1]][lo : lo + _EMIT], np.int64).reshape(-1, len(path))
@@ -168,25 +181,29 @@ def run(tagged: DataFrame, shape: Shape, method: str, output: str = "tuples", ke
     return out
 
 
-def segmented(tagged: DataFrame, shape: Shape, segments: int, at_least: int = 0) -> DataFrame:
-    """Tagged rows with a ``segment``: documents of over ``at_least`` rows are cut by ranges of left.
+def with_segments(tagged: DataFrame, segments: int) -> DataFrame:
+    """Tagged rows with ``s0`` and ``s1``, the segments where a node starts and ends.
 
-    A node goes to every segment that it overlaps, a node of the last query node only to the one where it starts, so a
-    path's answer arises exactly once, where its leaf is and all its ancestors are.  At most as many nodes as the tree is
-    deep overlap a cut.
+    A document's codes are cut into ``segments`` ranges of equal width, from its least left to its greatest right.  Codes
+    are distinct, so a segment starts at most as many nodes as it is wide, whatever the labels.
     """
+    ends = tagged.groupBy("doc_id").agg(F.min("left").alias("__lo"), F.max("right").alias("__hi"))
+    met = tagged.join(ends, "doc_id")
+    place = lambda c: F.floor((F.col(c) - F.col("__lo")) * segments / (F.col("__hi") - F.col("__lo") + 1)).cast("int")
+    return met.withColumn("s0", place("left")).withColumn("s1", place("right")).drop("__lo", "__hi")
+
+
+def segmented(tagged: DataFrame, shape: Shape, segments: int) -> DataFrame:
+    """Tagged rows with a ``segment``.  A node goes to every segment that it overlaps, a node of the last query node only
+    to the one where it starts, so a path's answer arises exactly once, where its leaf is and all its ancestors are.  At
+    most as many nodes as the tree is deep overlap a cut."""
     leaf = 1 << (len(shape.names) - 1)
-    places = [i / segments for i in range(1, segments)]
-    cuts = tagged.groupBy("doc_id").agg(F.count("*").alias("n"), F.percentile_approx("left", F.array(*map(F.lit, places)), 1000).alias("cuts")).where(F.col("n") > at_least)
-    met = tagged.join(cuts.select("doc_id", "cuts"), "doc_id", "left")
-    place = lambda c: F.size(F.filter(F.coalesce("cuts", F.array().cast("array<bigint>")), lambda x: x <= c))
-    wide = met.withColumn("s0", place(F.col("left"))).withColumn("s1", F.when(F.col("qmask") == leaf, F.col("s0")).otherwise(place(F.col("right"))))
-    each = wide.withColumn("segment", F.explode(F.sequence("s0", "s1")))
+    wide = with_segments(tagged, segments)
+    each = wide.withColumn("segment", F.explode(F.sequence("s0", F.when(F.col("qmask") == leaf, F.col("s0")).otherwise(F.col("s1")))))
     mask = F.when(F.col("segment") == F.col("s0"), F.col("qmask")).otherwise(F.col("qmask").bitwiseAND(F.lit(leaf - 1).cast("bigint")))
     return each.withColumn("qmask", mask).where("qmask != 0").select(*STREAM, "segment")
 
 
-def segmented_paths(tagged: DataFrame, shape: Shape, segments: int, output: str = "tuples", at_least: int = 0) -> DataFrame:
-    """``path_sweep`` with large documents spread over several tasks."""
-    cut = segmented(tagged, shape, segments, at_least)
-    return run(cut, shape, "path_sweep", output, ("doc_id", "segment"))
+def segmented_paths(tagged: DataFrame, shape: Shape, segments: int, output: str = "tuples") -> DataFrame:
+    """``path_sweep`` with large documents spread over several tasks; counts are of one segment each."""
+    return run(segmented(tagged, shape, segments), shape, "path_sweep", output, ("doc_id", "segment"))

@@ -316,24 +316,45 @@ def path_branches(shape: Shape, lists: list[Elements], counters: Counters) -> di
 
 
 def merge_branches(shape: Shape, solutions: dict[int, list[tuple]], counters: Counters) -> Iterator[tuple]:
-    """Twig answers: branch solutions met on the query nodes they share."""
+    """Twig answers: branch solutions met on the query nodes they share.
+
+    Every list is in root-to-leaf order, so the solutions that share a prefix lie together; the parts of a solution's
+    lists are met group by group and answers leave one by one.  What is held beside the lists is a place in each.
+    """
     branches = shape.branches
-    order = [q for q in branches[0]]
-    rows = solutions[branches[0][-1]]
-    for branch in branches[1:]:
-        common = [q for q in branch if q in order]
-        fresh = [q for q in branch if q not in order]
-        at = [order.index(q) for q in common]
-        k = len(common)
-        by: dict[tuple, list[tuple]] = {}
-        for s in solutions[branch[-1]]:
-            by.setdefault(s[:k], []).append(s[k:])
-        rows = [(*r, *tail) for r in rows for tail in by.get(tuple(r[i] for i in at), ())]
-        counters["merged_rows"] += len(rows)
-        order += fresh
-    place = [order.index(q) for q in range(len(shape.names))]
-    for r in rows:
-        yield tuple(r[i] for i in place)
+    lists = [solutions[b[-1]] for b in branches]
+    common = [[q for q in b if any(q in x for x in branches[:k])] for k, b in enumerate(branches)]
+    groups: list[dict[tuple, tuple[int, int]]] = []
+    for rows, shared in zip(lists[1:], common[1:]):
+        spans, k, at = {}, len(shared), 0
+        while at < len(rows):
+            key, end = rows[at][:k], at + 1
+            while end < len(rows) and rows[end][:k] == key:
+                end += 1
+            if key in spans:
+                raise ValueError("branch solutions are not in root-to-leaf order")
+            spans[key] = (at, end)
+            at = end
+        groups.append(spans)
+
+    def extend(k: int, answer: list) -> Iterator[tuple]:
+        if k == len(branches):
+            yield tuple(answer)
+            return
+        shared = common[k]
+        lo, hi = groups[k - 1].get(tuple(answer[q] for q in shared), (0, 0))
+        fresh, rows = branches[k][len(shared) :], lists[k]
+        for at in range(lo, hi):
+            counters["merged_rows"] += 1
+            for q, i in zip(fresh, rows[at][len(shared) :]):
+                answer[q] = i
+            yield from extend(k + 1, answer)
+
+    answer = [0] * len(shape.names)
+    for row in lists[0]:
+        for q, i in zip(branches[0], row):
+            answer[q] = i
+        yield from extend(1, answer)
 
 
 def useless_solutions(shape: Shape, solutions: dict[int, list[tuple]], answers: list[tuple]) -> int:

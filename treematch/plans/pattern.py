@@ -258,7 +258,7 @@ class _Parser:
         label = self.take()
         kids: list[TwigNode] = []
         name = self.name("any" if label == "*" else label)
-        test = (lambda: F.col("kind") == "element") if label == "*" else (lambda: (F.col("kind") == "attribute") & (F.col("label") == label)) if attribute else tag(label)
+        test = (lambda: F.col("kind") == "element") if label == "*" else (lambda: (F.col("kind") == "attribute") & (F.col("label") == "@" + label)) if attribute else tag(label)
         while self.peek() == "[":
             self.take()
             kids.append(self.branch())
