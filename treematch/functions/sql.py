@@ -49,6 +49,32 @@ class _Ancestors:
             yield node, gap
 
 
+class _ShredJson:
+    """shred_json(text): (ord, key, value) of the members of a JSON object, in order; nothing for other values."""
+
+    def eval(self, text: str):
+        import json
+
+        found = json.loads(text) if text else None
+        if isinstance(found, dict):
+            for i, (k, v) in enumerate(found.items(), 1):
+                yield i, k, v if isinstance(v, str) else json.dumps(v)
+
+
+class _ShredHtml:
+    """shred_html(text): (left, right, level, label, kind, value) of markup, as ``html_nodes`` gives them."""
+
+    def eval(self, text: str):
+        import pyarrow as pa
+
+        from treematch.sources.shred import _shred_markup
+
+        for b in _shred_markup("keep_open")([pa.RecordBatch.from_arrays([pa.array([0]), pa.array([text or ""])], ["id", "html"])]):
+            yield from zip(*(b.column(b.schema.get_field_index(c)).to_pylist() for c in ("left", "right", "level", "label", "kind", "value")))
+
+
 def register(spark: SparkSession) -> None:
+    spark.udtf.register("shred_json", udtf(_ShredJson, returnType="ord int, key string, value string"))
+    spark.udtf.register("shred_html", udtf(_ShredHtml, returnType="left bigint, right bigint, level int, label string, kind string, value string"))
     spark.udtf.register("twig_match", udtf(_TwigMatch, returnType="doc_id bigint, nodes array<bigint>"))
     spark.udtf.register("ancestors", udtf(_Ancestors, returnType="ancestor bigint, gap int"))

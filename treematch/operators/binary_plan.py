@@ -4,21 +4,29 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import cut_lineage
 from ..plans.pattern import Edge, TwigNode, TwigPattern
+from .lists import Counters, Elements
+from .rescans import stack_join
 from .run import run, streams
 
 
-def structural_join(ancestors: DataFrame, descendants: DataFrame, edge: Edge, impl: str = "stack", order: str = "desc") -> DataFrame:
+def structural_join(ancestors: DataFrame, descendants: DataFrame, edge: Edge, impl: str = "stack", order: str = "desc", hint: str | None = None) -> DataFrame:
     """(doc_id, a, d) pairs of two node tables.  impl: stack (one pass; order desc or anc), stack_anc (stack with order anc),
-    mpm (rescans), or range (a join on the document with a residual test)."""
+    mpm (rescans), range (a join on the document with a residual test, planned as ``hint`` says: merge, shuffle_hash,
+    broadcast or shuffle_replicate_nl), or cogroup (the stack join over two tables met by document)."""
+    if impl == "cogroup":
+        return cogrouped_join(ancestors, descendants, edge)
     if impl == "range":
         a = ancestors.select("doc_id", F.col("left").alias("__l"), F.col("right").alias("__r"), F.col("level").alias("__v"), F.coalesce("ref", "left").alias("a"))
         d = descendants.select("doc_id", "left", "right", "level", F.coalesce("ref", "left").alias("d"))
         gap = F.col("level") - F.col("__v")
+        d = d.hint(hint) if hint else d
         return a.join(d, "doc_id").where((F.col("__l") < F.col("left")) & (F.col("right") < F.col("__r")) & gap.between(edge.lo, edge.hi)).select("doc_id", "a", "d")
     if impl == "stack_anc":
         impl, order = "stack", "anc"
@@ -28,6 +36,21 @@ def structural_join(ancestors: DataFrame, descendants: DataFrame, edge: Edge, im
     return run(both, shape, {"stack": f"stack_{order}", "mpm": "mpm_join"}[impl])
 
 
+def cogrouped_join(ancestors: DataFrame, descendants: DataFrame, edge: Edge) -> DataFrame:
+    """(doc_id, a, d) pairs by one pass and one stack over the two sides of each document."""
+    schema = pa.schema([("doc_id", pa.int64()), ("a", pa.int64()), ("d", pa.int64())])
+
+    def pairs(key: tuple[pa.Scalar, ...], a: pa.Table, d: pa.Table) -> pa.Table:
+        sides = [t.sort_by("left") for t in (a, d)]
+        lists = [Elements(*(t.column(c).to_pylist() for c in ("left", "right", "level"))) for t in sides]
+        found = np.array(list(stack_join(*lists, edge, Counters())), np.int64).reshape(-1, 2)
+        refs = [t.column("ref").to_numpy() for t in sides]
+        return pa.Table.from_arrays([pa.array(np.full(len(found), key[0].as_py(), np.int64)), pa.array(refs[0][found[:, 0]]), pa.array(refs[1][found[:, 1]])], schema=schema)
+
+    side = lambda df: df.select("doc_id", "left", "right", "level", F.coalesce("ref", "left").alias("ref")).groupBy("doc_id")
+    return side(ancestors).cogroup(side(descendants)).applyInArrow(pairs, "doc_id bigint, a bigint, d bigint")
+
+
 @dataclass(frozen=True)
 class Join:
     """A node of a join tree: query nodes of the left part, of the right part, and the edge's child that links them."""

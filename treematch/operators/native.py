@@ -146,3 +146,9 @@ def range_join(points: DataFrame, ranges: DataFrame, key: str, at: str, lo: str,
     p = points.withColumn("__bin", F.floor(F.col(at) / width))
     r = ranges.withColumn("__bin", F.explode(F.sequence(F.floor(F.col(lo) / width), F.floor(F.col(hi) / width))))
     return p.join(r, [key, "__bin"]).where(F.col(at).between(F.col(lo), F.col(hi))).drop("__bin")
+
+
+def interval_join(points: DataFrame, intervals: DataFrame, on: list[str], at: str, lo: str, hi: str) -> DataFrame:
+    """Rows of ``points`` with the intervals of the same keys that hold them: an equi-join on the keys with a residual
+    test.  For keys with many intervals use ``range_join``, which also joins on bins."""
+    return points.join(intervals, on).where(F.col(at).between(F.col(lo), F.col(hi)))

@@ -226,6 +226,9 @@ def _shred_markup(policy: str):
     attribute = re.compile(r"([a-zA-Z][\w:-]*)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
     schema = pa.schema([("doc_id", pa.int64()), ("left", pa.int64()), ("right", pa.int64()), ("level", pa.int32()), ("label", pa.string()), ("kind", pa.string()), ("value", pa.string()), ("attrs", pa.map_(pa.string(), pa.string())), ("parent_left", pa.int64()), ("anc", pa.list_(pa.int64()))])
 
+    case = (lambda x: x) if policy == "xml" else str.lower
+    void = frozenset() if policy == "xml" else _VOID
+
     def nodes(doc_id, text):
         tick, open_, out = 0, [], []
 
@@ -246,7 +249,7 @@ def _shred_markup(policy: str):
                 for w in entities.unescape(m[5]).split():
                     add("#word", "word", w, None)
             elif m[3] is not None:
-                tag = m[3].lower()
+                tag = case(m[3])
                 if m[2]:
                     for k in reversed(range(len(open_))):
                         if open_[k][0] == tag:
@@ -257,13 +260,13 @@ def _shred_markup(policy: str):
                     k = max(i for i, (t, _) in enumerate(open_) if t == tag)
                     if not any(t in ("ul", "ol", "article", "div", "nav", "body") for t, _ in open_[k + 1 :]):
                         close(k)
-                pairs = [(a.lower(), entities.unescape(x or y or z or "")) for a, x, y, z in attribute.findall(m[4] or "")]
+                pairs = [(case(a), entities.unescape(x or y or z or "")) for a, x, y, z in attribute.findall(m[4] or "")]
                 add(tag, "element", None, dict(pairs) or None)
                 me = len(out) - 1
                 open_.append((tag, me))
                 for a, v in pairs:
                     add(f"@{a}", "attribute", v, None)
-                if tag in _VOID or (m[4] or "").rstrip().endswith("/"):
+                if tag in void or (m[4] or "").rstrip().endswith("/"):
                     close(len(open_) - 1)
         close(0)
         return out
@@ -290,6 +293,11 @@ def html_nodes(pages: DataFrame, policy: str = "keep_open") -> DataFrame:
     return as_nodes(pages.select(F.col("page_id").cast("bigint"), F.col("html").cast("string")).mapInArrow(_shred_markup(policy), ddl))
 
 
+def xml_nodes(rows: DataFrame, key: str, text: str) -> DataFrame:
+    """Elements, attributes and words of XML text in order; names keep their case and no tag is void."""
+    return html_nodes(rows.select(F.col(key).alias("page_id"), F.col(text).alias("html")), "xml")
+
+
 # ---------------------------------------------------------------- edges, nested values, unfolding
 
 
@@ -340,17 +348,18 @@ def nested_json(rows: DataFrame, key: str, text: str) -> DataFrame:
 def unfold(lineitem: DataFrame, orders: DataFrame, root: int = 0, k: int = 3, max_depth: int = 5) -> DataFrame:
     """supplier > its first k orders (year) > the order's other suppliers > ..., until a supplier repeats on the path or
     ``max_depth`` suppliers lie on it.  Supplier refs are supplier keys, order refs order keys; ``value`` is the year.
-    A level is two joins; the path of ranks is the sort key."""
+    A level is two joins, cut by a checkpoint; the path of ranks is the sort key."""
     made = lineitem.select("l_suppkey", "l_orderkey").distinct()
     mine = made.withColumn("r", F.row_number().over(Window.partitionBy("l_suppkey").orderBy("l_orderkey"))).where(F.col("r") <= k)
-    mine = mine.join(orders.select("o_orderkey", F.year("o_orderdate").alias("year")), F.col("l_orderkey") == F.col("o_orderkey")).select(F.col("l_suppkey").alias("s"), F.col("l_orderkey").alias("o"), "r", "year")
+    mine = mine.join(orders.select("o_orderkey", F.year("o_orderdate").alias("year")), F.col("l_orderkey") == F.col("o_orderkey"))
+    mine = cut_lineage(mine.select(F.col("l_suppkey").alias("s"), F.col("l_orderkey").alias("o"), "r", "year"))
     mates = made.select(F.col("l_orderkey").alias("o"), F.col("l_suppkey").alias("t"))
     spark = lineitem.sparkSession
     pad = lambda c: F.lpad(c.cast("string"), 10, "0")
     level = spark.createDataFrame([(root, [root], "0")], "s bigint, seen array<bigint>, key string")
     parts = [level.select(F.lit("supplier").alias("label"), F.col("s").alias("ref"), F.lit(None).cast("string").alias("value"), "key", F.lit(1).alias("level"))]
     for d in range(1, max_depth + 1):
-        o = level.join(mine, "s").withColumn("okey", F.concat_ws(".", "key", pad(F.col("r"))))
+        o = cut_lineage(level).join(mine, "s").withColumn("okey", F.concat_ws(".", "key", pad(F.col("r"))))
         parts.append(o.select(F.lit("order").alias("label"), F.col("o").alias("ref"), F.col("year").cast("string").alias("value"), F.col("okey").alias("key"), F.lit(2 * d).alias("level")))
         if d == max_depth:
             break
@@ -359,6 +368,7 @@ def unfold(lineitem: DataFrame, orders: DataFrame, root: int = 0, k: int = 3, ma
     every = parts[0]
     for p in parts[1:]:
         every = every.union(p)
+    every = cut_lineage(every)
     pieces = F.split("key", "\\.")
     ups = F.transform(F.sequence(F.lit(1), F.size(pieces)), lambda i: F.array_join(F.slice(pieces, F.lit(1), i), "."))
     sizes = every.select(F.explode(ups).alias("key")).groupBy("key").agg(F.count("*").alias("size"))

@@ -87,3 +87,22 @@ def session_counts(events: DataFrame, gap: str = "6 hours", delay: str = "1 day"
 def batch_matches_per_window(events: DataFrame) -> DataFrame:
     """The batch form of ``windowed_counts``, by day."""
     return events.groupBy(F.window("ts", "1 day").start.alias("day"), "event_type").agg(F.count("*").alias("n"))
+
+
+def with_static(found: DataFrame, static: DataFrame, key: str) -> DataFrame:
+    """Stream-static join: arriving answers with a table, which is read anew for every micro-batch."""
+    return found.join(static, key)
+
+
+def paired_within(first: DataFrame, second: DataFrame, key: str = "user_id", time: str = "ts", within: str = "6 hours", delay: str = "1 day") -> DataFrame:
+    """Stream-stream join as the two-node path: events of ``second`` after one of ``first`` with the same key, at most
+    ``within`` later.  Both sides are watermarked, so their state is dropped once no partner can come."""
+    a = first.select(F.col(key).alias("key"), F.col(time).alias("t1"), F.col("event_id").alias("e1")).withWatermark("t1", delay)
+    b = second.select(F.col(key).alias("key2"), F.col(time).alias("t2"), F.col("event_id").alias("e2")).withWatermark("t2", delay)
+    on = (F.col("key") == F.col("key2")) & (F.col("t2") > F.col("t1")) & (F.col("t2") <= F.col("t1") + F.expr(f"INTERVAL {within}"))
+    return a.join(b, on).select("key", "e1", "e2")
+
+
+def without_replays(events: DataFrame, key: str = "event_id", time: str = "ts", delay: str = "1 day") -> DataFrame:
+    """Each event once, however often it is replayed within the watermark's delay."""
+    return events.withWatermark(time, delay).dropDuplicatesWithinWatermark([key])

@@ -274,7 +274,7 @@ UNION ALL SELECT doc_id, '#word', sum(n)::BIGINT, max(depth) + 2 FROM m WHERE n
         add(f"heap10_path_{m}_naive", heap_query(labels_path(m), "path_mpm_naive", m=10), sql_heap_path(m, labels=10))
         add(f"heap3_path_{m}_sweep", heap_query(labels_path(m), "path_sweep", k=3), sql_heap_path(m, 3))
     sql4 = sql_heap_path(4)
-    for name, method, options in (("root", "path_sweep", {"order": "root_to_leaf"}), ("mpm", "path_mpm", {}), ("naive", "path_mpm_naive", {}), ("twig", "twig_sweep", {}), ("paths", "twig_by_paths", {}), ("idx", "path_sweep", {"fanout": 16}), ("twigidx", "twig_sweep", {"fanout": 16}), ("segmented", "path_sweep", {"segments": 6}), ("stackanc", "binary", {"impl": "stack"}), ("mpmjoin", "binary", {"impl": "mpm"}), ("auto", "auto", {})):
+    for name, method, options in (("root", "path_sweep", {"order": "root_to_leaf"}), ("mpm", "path_mpm", {}), ("naive", "path_mpm_naive", {}), ("twig", "twig_sweep", {}), ("paths", "twig_by_paths", {}), ("idx", "path_sweep", {"fanout": 16}), ("twigidx", "twig_sweep", {"fanout": 16}), ("segmented", "path_sweep", {"segments": 6}), ("stackanc", "binary", {"impl": "stack_anc"}), ("mpmjoin", "binary", {"impl": "mpm"}), ("auto", "auto", {})):
         add(f"heap_path_4_{name}", heap_query(labels_path(4), method, **options), sql4)
     add("heap_path_4_navigate", heap_query(labels_path(4), "navigate"), sql4)
     add("heap_path_2_brute", heap_query(labels_path(2), "brute"), sql_heap_path(2))
@@ -307,15 +307,10 @@ UNION ALL SELECT doc_id, '#word', sum(n)::BIGINT, max(depth) + 2 FROM m WHERE n
             p = pattern if not gap else pattern.with_gaps(*GAP)
             sql = sql_subtrees(kind, f) + " " + " UNION ALL ".join(f"SELECT {i} AS branch, count(*) AS n FROM ({_sql_path(b, list(range(-1, len(b) - 1)), 1, hi)})" for i, b in enumerate(branches))
             add(f"heap_twig_{kind}{gap}_partials_paths", lambda s, d, kind=kind, p=p, f=f: match(three_subtrees(s, d, kind, f), p, "twig_by_paths", "branches").groupBy("branch").agg(F.count("*").alias("n")), sql)
-            add(f"heap_twig_{kind}{gap}_stats_twig", lambda s, d, kind=kind, p=p, f=f: match(three_subtrees(s, d, kind, f), p, "twig_sweep", "stats"))
-            add(f"heap_twig_{kind}{gap}_stats_paths", lambda s, d, kind=kind, p=p, f=f: match(three_subtrees(s, d, kind, f), p, "twig_by_paths", "stats"))
 
-    # counters of W2, W3 and W11
-    for method in ("path_sweep", "path_mpm", "path_mpm_naive"):
+    # counters of W2
+    for method in ("path_mpm", "path_mpm_naive"):
         add(f"reads_w2_{method}", lambda s, d, me=method: match(heap(s, d, 2, 10), labels_path(4), me, "stats"))
-    for f in (2, 4, 16, 64, 256, 1024):
-        add(f"index_reads_w11_path_{f}", lambda s, d, f=f: match(heap(s, d, 2, 10), labels_path(5), "path_sweep", "stats", fanout=f))
-        add(f"index_reads_w11_twig_{f}", lambda s, d, f=f: match(three_subtrees(s, d, "a", fraction), TWIG_A, "twig_sweep", "stats", fanout=f))
 
     # chains
     uau = path(*(node(n, test=lambda r=r: F.col("label") == r) for n, r in (("u1", "user"), ("a", "assistant"), ("u2", "user"))))
@@ -357,10 +352,6 @@ UNION ALL SELECT doc_id, '#word', sum(n)::BIGINT, max(depth) + 2 FROM m WHERE n
     for k in range(5):
         add(f"coauthor_d{k}", lambda s, d, k=k: match(shred.unfold(table(s, d, "lineitem"), table(s, d, "orders")), coauthor(k), "twig_sweep").drop("doc_id"), sql_coauthor(k))
 
-    # markup
-    for name, text in (("p_in_p", "//p//p"), ("div_a", "//div//a"), ("article_ppb", "//article//p//p[b]"), ("nav_article", "//body[nav//a][.//article//p//b]"), ("html_lang", "//html[@lang='en']//article[h1]//p/b")):
-        add(f"pages_{name}", lambda s, d, t=text: match(shred.html_nodes(table(s, d, "pages")), parse_twig(t)))
-
     # companions
     def pairs(s, d):
         return match(heap(s, d), labels_path(2), "path_sweep").select(F.col("A1").alias("l1"), F.col("A2").alias("l2"))
@@ -381,7 +372,6 @@ UNION ALL SELECT doc_id, '#word', sum(n)::BIGINT, max(depth) + 2 FROM m WHERE n
     add("window_rank", lambda s, d: with_rank(match(shred.event_chains(table(s, d, "events")), svp, "path_sweep", "count"), "n", "doc_id"), f"SELECT *, rank() OVER (ORDER BY n DESC) AS place FROM ({o['events_svp_count']})")
     for kind in ("union", "intersect", "except"):
         add(f"setops_{kind}", lambda s, d, k=kind: setops(k, match(heap(s, d), labels_path(2), output="nodes:A1").select(F.col("A1").alias("l1")), match(heap(s, d), parse_twig("//A1//A3"), output="nodes:A1").select(F.col("A1").alias("l1"))), f"SELECT DISTINCT l1 FROM ({heap2}) {kind.upper()} SELECT DISTINCT l1 FROM ({_HEAP.format(nodes=_plain(6), k=2)} {_sql_path([1, 3], [-1, 0])})")
-    add("asof_ancestor", lambda s, d: native.nearest_ancestor(heap(s, d, anc=True), "A1").where("nearest is not null").groupBy("label").agg(F.count("*").alias("n"), F.sum(F.col("left") - F.col("nearest")).alias("gap")), None)
     add("interval_case_hist", _case_hist, """
 WITH t AS (SELECT conv_id, row_number() OVER (PARTITION BY conv_id ORDER BY turn) AS r FROM conversations) SELECT CASE WHEN x.r < y.r THEN 2 ELSE 3 END AS kind, count(*) AS n FROM t x JOIN t y ON x.conv_id = y.conv_id AND x.r <> y.r GROUP BY 1""")
     add("range_join", lambda s, d: native.range_join(table(s, d, "orders").select(F.lit(0).alias("k"), "o_orderkey"), table(s, d, "part").select(F.lit(0).alias("k"), "p_partkey", F.col("p_partkey").alias("lo"), (F.col("p_partkey") + F.col("p_size")).alias("hi")), "k", "o_orderkey", "lo", "hi", 64).groupBy("p_partkey").agg(F.count("*").alias("n")), "SELECT p_partkey, count(*) AS n FROM part JOIN orders ON o_orderkey BETWEEN p_partkey AND p_partkey + p_size GROUP BY 1")
@@ -391,6 +381,10 @@ SELECT doc_id, n, quality FROM (SELECT doc_id, sum(len(list_filter(regexp_extrac
     add("props_json", lambda s, d: shred.nested_json(table(s, d, "events"), "event_id", "props").where("level = 2").groupBy("label").agg(F.count("*").alias("n")), "SELECT k AS label, count(*) AS n FROM (SELECT unnest(json_keys(props)) AS k FROM events) GROUP BY 1")
     add("events_per_window", lambda s, d: batch_matches_per_window(table(s, d, "events")), """
 SELECT date_trunc('day', ts) AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2""")
+    from . import companions, experiments
+
+    experiments.register(add)
+    companions.register(add)
     return q, o
 
 
