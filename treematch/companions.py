@@ -138,7 +138,7 @@ SELECT nation, count(*) FILTER (status = 'F') AS n_f, count(*) FILTER (status =
     code = F.concat_ws(".", F.col("id") % 7, F.col("id") % 11, F.col("id"))
     add("udf_dewey", lambda s, d: s.range(500).select("id", udfs.parse_dewey(code).alias("c")).select("id", F.size("c").alias("depth"), F.element_at("c", -1).alias("last_step")), "SELECT range AS id, 3::INT AS depth, range::INT AS last_step FROM range(500)")
     add("udf_entities", lambda s, d: w.table(s, d, "pages").select("page_id", F.length(udfs.decode_entities(F.col("html"))).alias("n")), """
-SELECT page_id, length(replace(replace(replace(replace(replace(html, '&lt;', '<'), '&gt;', '>'), '&quot;', '"'), '&#x27;', ''''), '&amp;', '&'))::INT AS n FROM pages""")
+SELECT page_id, length(replace(replace(replace(replace(replace(html, '&copy;', '©'), '&lt;', '<'), '&quot;', '"'), '&middot;', '·'), '&amp;', '&'))::INT AS n FROM pages""")
     add("udaf_nesting", lambda s, d: _conv(s, d).groupBy("doc_id").agg(udfs.is_well_nested("left", "right").alias("ok"), udfs.max_depth("left", "right").alias("deepest")), "SELECT conv_id AS doc_id, true AS ok, count(*)::INT AS deepest FROM conversations GROUP BY 1")
     add("udtf_json", lambda s, d: _lateral(s, w.table(s, d, "events").select("event_id", "props"), "shred_json", "props").groupBy("key").agg(F.count("*").alias("n"), F.sum(F.col("value").cast("bigint")).alias("total")), """
 SELECT 'k' AS key, count(*) AS n, sum((props::JSON->>'k')::BIGINT)::BIGINT AS total FROM events""")
