@@ -107,14 +107,20 @@ def _training_rows(text: pa.Array) -> pa.Array:
     return pa.StructArray.from_arrays([pa.array(rows, pa.list_(pa.int32())), pa.array(pairs, kind)], ["x", "pairs"])
 
 
+def _difference(a, b) -> tuple[np.ndarray, np.ndarray]:
+    """The buckets that only one of two texts has.  What both have cancels in the difference of their log odds, so a pair
+    is kept as these few numbers."""
+    a, b = np.asarray(a, np.int64), np.asarray(b, np.int64)
+    return a[~np.isin(a, b)], b[~np.isin(b, a)]
+
+
 def mention(row, k: int) -> list[tuple[np.ndarray, np.ndarray]]:
-    """The ``k``-th text's buckets with a group's mention put in, against those with the next group of the same kind and
-    against those of the text as it is.  Kinds and terms take turns."""
+    """The ``k``-th text with a group's mention put in, against the text with the next group of the same kind and against
+    the text as it is.  Kinds and terms take turns."""
     kind = IDENTITY[k % len(IDENTITY)]
     at = k // len(IDENTITY) % len(kind)
-    one, other = (np.array(_buckets(kind[i % len(kind)].encode()), np.int64) for i in (at, at + 1))
-    named = np.union1d(row, one)
-    return [(named, np.union1d(row, other)), (named, np.asarray(row, np.int64))]
+    one, other = (_difference(np.unique(_buckets(kind[i % len(kind)].encode())), row)[0] for i in (at, at + 1))
+    return [_difference(one, other), (one, other[:0])]
 
 
 @dataclass
@@ -211,7 +217,7 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", doc_id: str =
     x = [np.asarray(v.values) if v.is_valid else np.array([], np.int32) for c in rows["x"].chunks for v in c]
     pairs = []
     for k, (row, swaps) in enumerate(zip(x, rows["pairs"].to_pylist())):
-        pairs += [(np.array(p["a"], np.int64), np.array(p["b"], np.int64)) for p in swaps] if swaps else mention(row, k)
+        pairs += [_difference(p["a"], p["b"]) for p in swaps] if swaps else mention(row, k)
     model = fit(x, rows["y"].to_numpy(), pairs, **options)
     if model.weights and not model.pairs:
         raise ValueError("no counterfactual pair took part in the fit")
