@@ -135,8 +135,8 @@ SELECT nation, count(*) FILTER (status = 'F') AS n_f, count(*) FILTER (status =
         add(f"setops_{kind}_all", lambda s, d, k=kind: setops(k, turns(s, d, "user").select("doc_id"), turns(s, d, "assistant").select("doc_id"), True), f"SELECT conv_id AS doc_id FROM conversations WHERE role = 'user' {kind.upper()} ALL SELECT conv_id FROM conversations WHERE role = 'assistant'")
 
     # functions
-    code = F.concat_ws(".", F.col("id") % 7, F.col("id") % 11, F.col("id"))
-    add("udf_dewey", lambda s, d: s.range(500).select("id", udfs.parse_dewey(code).alias("c")).select("id", F.size("c").alias("depth"), F.element_at("c", -1).alias("last_step")), "SELECT range AS id, 3::INT AS depth, range::INT AS last_step FROM range(500)")
+    code = lambda: F.concat_ws(".", F.col("id") % 7, F.col("id") % 11, F.col("id"))
+    add("udf_dewey", lambda s, d: s.range(500).select("id", udfs.parse_dewey(code()).alias("c")).select("id", F.size("c").alias("depth"), F.element_at("c", -1).alias("last_step")), "SELECT range AS id, 3::INT AS depth, range::INT AS last_step FROM range(500)")
     add("udf_entities", lambda s, d: w.table(s, d, "pages").select("page_id", F.length(udfs.decode_entities(F.col("html"))).alias("n")), """
 SELECT page_id, length(replace(replace(replace(replace(replace(html, '&copy;', '©'), '&lt;', '<'), '&quot;', '"'), '&middot;', '·'), '&amp;', '&'))::INT AS n FROM pages""")
     add("udaf_nesting", lambda s, d: _conv(s, d).groupBy("doc_id").agg(udfs.is_well_nested("left", "right").alias("ok"), udfs.max_depth("left", "right").alias("deepest")), "SELECT conv_id AS doc_id, true AS ok, count(*)::INT AS deepest FROM conversations GROUP BY 1")
@@ -147,7 +147,7 @@ SELECT * FROM (SELECT page_id, len(regexp_extract_all(regexp_replace(html, '(?is
 
     # formats
     add("xml_nodes", lambda s, d: match(shred.xml_nodes(_xml_orders(s, d), "l_orderkey", "xml"), path("order", "Lines", "line", edge=CHILD), "path_sweep", "count"), "SELECT l_orderkey AS doc_id, count(*) AS n FROM lineitem GROUP BY 1")
-    record = F.to_xml(F.struct(F.col("c_custkey").alias("k"), F.col("c_nationkey").alias("n")))
-    add("xml_round_trip", lambda s, d: w.table(s, d, "customer").select(F.from_xml(record, "k bigint, n int").alias("r")).select(F.col("r.k").alias("c_custkey"), F.col("r.n").alias("c_nationkey")), "SELECT c_custkey, c_nationkey FROM customer")
+    record = lambda: F.to_xml(F.struct(F.col("c_custkey").alias("k"), F.col("c_nationkey").alias("n")))
+    add("xml_round_trip", lambda s, d: w.table(s, d, "customer").select(F.from_xml(record(), "k bigint, n int").alias("r")).select(F.col("r.k").alias("c_custkey"), F.col("r.n").alias("c_nationkey")), "SELECT c_custkey, c_nationkey FROM customer")
     add("props_variant", lambda s, d: w.table(s, d, "events").groupBy(F.variant_get(F.parse_json("props"), "$.k", "bigint").alias("k")).agg(F.count("*").alias("n")), "SELECT (props::JSON->>'k')::BIGINT AS k, count(*) AS n FROM events GROUP BY 1")
     add("csv_values", lambda s, d: w.table(s, d, "nation").select(F.from_csv(F.to_csv(F.struct("n_nationkey", "n_name")), F.lit("k int, name string")).alias("r")).select("r.k", "r.name"), "SELECT n_nationkey AS k, n_name AS name FROM nation")
