@@ -28,9 +28,9 @@ def slow_strip(rows, window=50):
     return out
 
 
-@pytest.mark.parametrize("shard", [0, 2, 64])
-def test_substring_removal_against_brute_force(spark, shard):
-    rng = random.Random(shard)
+@pytest.mark.parametrize("crowd, chunk", [(1, 7), (3, 60), (10_000, 20_000)])
+def test_substring_removal_against_brute_force(spark, crowd, chunk):
+    rng = random.Random(crowd)
     vocab = [f"w{i}" for i in range(300)]
     passages = [rng.choices(vocab, k=rng.randint(50, 140)) for _ in range(6)]
     rows = []
@@ -47,19 +47,25 @@ def test_substring_removal_against_brute_force(spark, shard):
     want = sorted((-1 if r[0] is None else r[0], n, n - len(k), " ".join(k)) for r, (n, k) in zip(rows, slow_strip(rows)))
     import hashlib
 
-    got = sorted((-1 if r.doc_id is None else r.doc_id, r.n_words, r.n_removed, r.kept_sha256) for r in substring_dedup.classify(d, shard=shard).collect())
+    got = sorted((-1 if r.doc_id is None else r.doc_id, r.n_words, r.n_removed, r.kept_sha256) for r in substring_dedup.classify(d, crowd=crowd, chunk=chunk).collect())
     assert got == sorted((a, b, c, hashlib.sha256(t.encode()).hexdigest()) for a, b, c, t in want)
-    s = substring_dedup.strip(d, shard=shard)
+    s = substring_dedup.strip(d, crowd=crowd, chunk=chunk)
     assert s.columns == d.columns and s.count() == len(rows)
     assert substring_dedup.classify(d.limit(0)).count() == 0
 
 
-def test_automaton_states():
-    a = substring_dedup.SuffixAutomaton()
-    for doc, t in enumerate(("abcbc", "bcbcd", "abcbc")):
-        a.add(t, doc)
-    a.settle()
-    assert a.owners("abcbcd", 2) == [0, 0, 0, 0, 1] and a.owners("xbcd", 3) == [None, 1]
+def test_automaton_spans_are_the_words_of_common_windows():
+    rng = random.Random(4)
+    for _ in range(200):
+        texts = ["".join(rng.choice("abc") for _ in range(rng.randint(0, 14))) for _ in range(3)]
+        query, least = "".join(rng.choice("abc") for _ in range(20)), rng.randint(1, 5)
+        a = substring_dedup.SuffixAutomaton()
+        for t in texts:
+            a.add(t)
+        want = {i + k for i in range(len(query) - least + 1) if any(query[i : i + least] in t for t in texts) for k in range(least)}
+        got = a.spans(query, least)
+        assert {k for lo, hi in got for k in range(lo, hi)} == want and all(x[1] < y[0] for x, y in zip(got, got[1:]))
+        assert len(a.link) <= 1 + 2 * sum(map(len, texts))
 
 
 def test_pipeline_equals_its_stages_by_brute_force(spark):

@@ -60,6 +60,18 @@ def stored(df: DataFrame, kind: str = "stored") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(where)
 
 
+def written(df: DataFrame, where: str) -> DataFrame:
+    """``stored`` at a folder of the caller's, packed more tightly."""
+    df.write.option("compression", "zstd").parquet(where)
+    return df.sparkSession.read.schema(df.schema).parquet(where)
+
+
+def discard(spark: SparkSession, where: str) -> None:
+    """Delete a folder that no later step reads."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(where)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def cut_lineage(df: DataFrame) -> DataFrame:
     """Checkpoint in the shared folder, so that a lost executor costs no recomputation of all earlier rounds."""
     ensure_checkpoint_dir(df.sparkSession)

@@ -2,18 +2,22 @@
 
 A word is removed when some window of ``WINDOW`` words that covers it also starts in a document of smaller doc_id.
 
-Every window selects one of its ``GRAM``-word grams, the one of least hash, as its anchor; the choice depends on the
-window's words alone, so equal windows meet under equal anchors at equal offsets.  A document's anchors are a small
-fraction of its words; only anchors that at least two documents have go on.  Around an anchor lies its context: all
-words of windows that hold the anchor there.  Where all documents of an anchor have one context, the context belongs to
-the smallest document as a whole.  Where contexts differ, the distinct ones are a reference shard: the shard's suffix
-automaton is built from them in order of document, each state knows the smallest document it occurs in, and the matching
-statistics of each context say, window by window, which document has it first.  A shard is dealt to the task of its
-anchor instead of being broadcast to all documents, because every document is reference and target here and the sum of
-all shards grows with the corpus; what a shard may hold is bounded by ``SHARD`` contexts.  Anchors with more are resolved
-window by window under (anchor, offset, hash of the window), which needs no task to hold a group.
-
-Anchors and contexts are compared by 64-bit hashes together (128 bits); automata compare the words themselves.
+1. *Candidates.*  Every window selects one of its ``GRAM``-word grams, the one of least hash, as its anchor; the choice
+   depends on the window's words alone, so equal windows meet under equal anchors.  Anchors that only one document has
+   are dropped.  Around an anchor lies its context: all words of windows that hold the anchor there.
+2. *References.*  Of all occurrences of a repeated window only the one in the smallest document can decide, so a
+   document's reference text is what it has first and others have too: whole contexts where an anchor has only one,
+   single windows, told apart by their hashes, where contexts differ.
+3. *Shards.*  A document's reference text, cut at every ``CHUNK`` words, is a shard: at most ``CHUNK`` words and a context,
+   whatever the corpus holds.  A passage goes only to the shards that own a window of its context, at most one for each
+   window that holds the anchor.
+4. *Streaming.*  A document's candidate passages run through the automaton of each such shard.  Where the matching
+   statistic reaches the window, the maximal span is removed.
+
+Hashes choose candidates and references; that words are removed is decided by the automaton, on the words themselves.
+Shards are sent to their readers instead of being broadcast to all documents, because every document is reference and
+target here and the sum of all shards grows with the corpus.  An anchor or a shard that over a thousandth of all
+rows share (so there are under a thousand) has its rows dealt over ``SALTS`` keys and its other side copied to each.
 
 Cases: null text has no words; rows with a null doc_id are no reference and lose nothing; rows that share a doc_id do
 not remove from each other; texts of under ``WINDOW`` words stay whole; an empty table gives no rows; other columns are
@@ -31,9 +35,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import arrow_udf
 
-from .common import cut_lineage, words_of
+from .common import discard, shared_folder, words_of, written
 
-WINDOW, GRAM, SHARD = 50, 25, 64
+WINDOW, GRAM, CHUNK = 50, 25, 20_000
+SALTS, CROWD = 64, 10_000
 _KEPT_WORDS = 300_000
 _BASE = 0x9E3779B97F4A7C15
 _POWERS = [np.array([1], np.uint64), np.array([1], np.uint64)]
@@ -89,7 +94,7 @@ def _span_hash(sums: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
 
 
 def anchors(words: list[bytes], window: int = WINDOW, gram: int = GRAM):
-    """(position, anchor hash, context hash, words left of the anchor in the context, words in the context)."""
+    """(anchor hash, context hash, first word of the context, words in the context) of each anchor."""
     n = len(words)
     if n < window:
         return None
@@ -101,11 +106,11 @@ def anchors(words: list[bytes], window: int = WINDOW, gram: int = GRAM):
     p = np.unique(least)
     lo, hi = np.maximum(p - (window - gram), 0), np.minimum(p + window, n)
     context = _span_hash(sums, lo, hi) ^ _mix((p - lo).astype(np.uint64) * np.uint64(1 << 20) + (hi - lo).astype(np.uint64))
-    return p, g[p].view(np.int64), context.view(np.int64), p - lo, hi - lo
+    return g[p].view(np.int64), context.view(np.int64), lo, hi - lo
 
 
-_MEMBER = pa.schema([("doc_id", pa.int64()), ("uid", pa.int64()), ("anchor", pa.int64()), ("context", pa.int64()), ("pos", pa.int32()), ("back", pa.int16()), ("size", pa.int16())])
-_MEMBER_DDL = "doc_id bigint, uid bigint, anchor bigint, context bigint, pos int, back smallint, size smallint"
+_MEMBER = pa.schema([("doc_id", pa.int64()), ("uid", pa.int64()), ("anchor", pa.int64()), ("context", pa.int64()), ("lo", pa.int32()), ("size", pa.int32())])
+_MEMBER_DDL = "doc_id bigint, uid bigint, anchor bigint, context bigint, lo int, size int"
 
 
 def _members(window: int, gram: int):
@@ -116,9 +121,9 @@ def _members(window: int, gram: int):
                 found = anchors(words_of(text.as_py()), window, gram)
                 if found is None:
                     continue
-                p, a, c, back, size = found
-                parts.append((np.full(len(p), doc_id), np.full(len(p), uid), a, c, p, back, size))
-                held += len(p)
+                n = len(found[0])
+                parts.append((np.full(n, doc_id), np.full(n, uid), *found))
+                held += n
                 if held > 200_000:
                     yield _pack(parts)
                     parts, held = [], 0
@@ -133,29 +138,28 @@ def _pack(parts):
 
 
 class SuffixAutomaton:
-    """Of several word sequences, each added with its document, smallest document first."""
+    """Of several word sequences, none of which is taken to follow another."""
 
     def __init__(self):
-        self.next, self.link, self.length, self.first = [{}], [-1], [0], [None]
+        self.next, self.link, self.length = [{}], [-1], [0]
 
-    def add(self, words, doc) -> None:
+    def add(self, words) -> None:
         last = 0
         for w in words:
-            last = self._extend(last, w, doc)
+            last = self._extend(last, w)
 
-    def _new(self, length, following, link, doc) -> int:
+    def _new(self, length, following, link) -> int:
         self.next.append(following)
         self.link.append(link)
         self.length.append(length)
-        self.first.append(doc)
         return len(self.link) - 1
 
-    def _extend(self, last: int, w, doc) -> int:
+    def _extend(self, last: int, w) -> int:
         nxt, link, length = self.next, self.link, self.length
         q = nxt[last].get(w)
         if q is not None:
             return q if length[q] == length[last] + 1 else self._split(last, q, w)
-        new = self._new(length[last] + 1, {}, 0, doc)
+        new = self._new(length[last] + 1, {}, 0)
         p = last
         while p != -1 and w not in nxt[p]:
             nxt[p][w] = new
@@ -167,88 +171,96 @@ class SuffixAutomaton:
 
     def _split(self, p: int, q: int, w) -> int:
         nxt, link, length = self.next, self.link, self.length
-        clone = self._new(length[p] + 1, dict(nxt[q]), link[q], self.first[q])
+        clone = self._new(length[p] + 1, dict(nxt[q]), link[q])
         link[q] = clone
         while p != -1 and nxt[p].get(w) == q:
             nxt[p][w] = clone
             p = link[p]
         return clone
 
-    def settle(self) -> None:
-        """Hand the smallest document of every state to the shorter suffixes that its link stands for."""
-        for v in sorted(range(1, len(self.link)), key=self.length.__getitem__, reverse=True):
-            up = self.link[v]
-            if up > 0 and self.first[v] < self.first[up]:
-                self.first[up] = self.first[v]
-
-    def owners(self, words, window: int) -> list:
-        """For each window of ``words``, the smallest document that has it, from the matching statistics."""
+    def spans(self, words, least: int) -> list[tuple[int, int]]:
+        """The maximal ranges of ``words`` covered by matches of at least ``least`` words, from the matching statistics."""
         nxt, link, length, out = self.next, self.link, self.length, []
         state, matched = 0, 0
-        for i, w in enumerate(words):
-            while state and w not in nxt[state]:
-                state = link[state]
-                matched = length[state]
-            if w in nxt[state]:
-                state, matched = nxt[state][w], matched + 1
-            while link[state] >= 0 and length[link[state]] >= window:
+        for i, w in enumerate(words, 1):
+            following = nxt[state].get(w)
+            while following is None and state:
                 state = link[state]
                 matched = length[state]
-            if i + 1 >= window:
-                out.append(self.first[state] if matched >= window else None)
+                following = nxt[state].get(w)
+            if following is not None:
+                state, matched = following, matched + 1
+                if matched >= least:
+                    if out and i - matched <= out[-1][1]:
+                        out[-1] = (min(out[-1][0], i - matched), i)
+                    else:
+                        out.append((i - matched, i))
         return out
 
 
-_FIRSTS = pa.schema([("anchor", pa.int64()), ("context", pa.int64()), ("firsts", pa.list_(pa.int64()))])
-_FIRSTS_DDL = "anchor bigint, context bigint, firsts array<bigint>"
+def _merged(spans) -> list[tuple[int, int]]:
+    out: list[tuple[int, int]] = []
+    for lo, hi in sorted(spans):
+        if out and lo <= out[-1][1]:
+            out[-1] = (out[-1][0], max(out[-1][1], hi))
+        else:
+            out.append((lo, hi))
+    return out
+
 
+def _cut(text: pa.Array, wanted: pa.Array) -> pa.Array:
+    """For each request the words of its merged spans: a line for every span, its first place before its words."""
+    out = []
+    for x, requests in zip(text, wanted):
+        words = words_of(x.as_py())
+        pieces = []
+        for r in requests.as_py() or ():
+            spans = _merged((s["lo"], s["hi"]) for s in r["spans"])
+            pieces.append(b"\n".join(b" ".join((b"%d" % lo, *words[lo:hi])) for lo, hi in spans))
+        out.append(pieces)
+    return pa.array(out, pa.list_(pa.binary()))
 
-def _shards(window: int):
-    def solve(rows, out):
-        ids: dict[bytes, int] = {}
-        texts = [[ids.setdefault(w, len(ids)) for w in words.split()] for _, _, _, words in rows]
-        automaton = SuffixAutomaton()
-        for (_, _, doc, _), t in zip(rows, texts):
-            automaton.add(t, doc)
-        automaton.settle()
-        for (anchor, context, _, _), t in zip(rows, texts):
-            out.append((anchor, context, automaton.owners(t, window)))
+
+_REMOVED = pa.schema([("doc_id", pa.int64()), ("uid", pa.int64()), ("spans", pa.list_(pa.struct([("lo", pa.int32()), ("hi", pa.int32())])))])
+_REMOVED_DDL = "doc_id bigint, uid bigint, spans array<struct<lo: int, hi: int>>"
+
+
+def _streamed(window: int):
+    """Rows by shard, its reference text first: build the automaton, then stream the passages of its readers."""
 
     def run(batches):
-        rows, out = [], []
+        shard, automaton = None, None
         for b in batches:
-            for row in zip(*(b.column(i).to_pylist() for i in range(4))):
-                if rows and rows[0][0] != row[0]:
-                    solve(rows, out)
-                    rows = []
-                rows.append(row)
+            out = []
+            for *key, kind, doc_id, uid, pieces in zip(*(b.column(i).to_pylist() for i in range(9))):
+                if key != shard:
+                    shard, automaton = key, SuffixAutomaton()
+                for piece in pieces.split(b"\n"):
+                    lo, *words = piece.split()
+                    if not kind:
+                        automaton.add(words)
+                    elif found := automaton.spans(words, window):
+                        out.append((doc_id, uid, [{"lo": int(lo) + x, "hi": int(lo) + y} for x, y in found]))
             if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), _FIRSTS)], schema=_FIRSTS)
-                out = []
-        if rows:
-            solve(rows, out)
-            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), _FIRSTS)], schema=_FIRSTS)
+                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), _REMOVED)], schema=_REMOVED)
 
     return run
 
 
-def _cut_contexts(text: pa.Array, wanted: pa.Array) -> pa.Array:
-    """The words of each wanted context of a text."""
-    out = []
-    for x, y in zip(text, wanted):
-        words = words_of(x.as_py())
-        out.append([b" ".join(words[w["lo"] : w["lo"] + w["size"]]) for w in y.as_py() or ()])
-    return pa.array(out, pa.list_(pa.binary()))
-
-
 def _window_hashes(window: int):
-    def run(context: pa.Array) -> pa.Array:
+    """For each wanted context of a text the hashes of its windows."""
+
+    def run(text: pa.Array, wanted: pa.Array) -> pa.Array:
         out = []
-        for x in context:
-            words = x.as_py().split()
-            at = np.arange(len(words) - window + 1)
-            out.append(_span_hash(_sums(_hasher(words)), at, at + window).view(np.int64))
-        return pa.array(out, pa.list_(pa.int64()))
+        for x, requests in zip(text, wanted):
+            words = words_of(x.as_py())
+            found = []
+            for r in requests.as_py() or ():
+                own = words[r["lo"] : r["lo"] + r["size"]]
+                at = np.arange(len(own) - window + 1)
+                found.append(_span_hash(_sums(_hasher(own)), at, at + window).view(np.int64))
+            out.append(found)
+        return pa.array(out, pa.list_(pa.list_(pa.int64())))
 
     return run
 
@@ -257,40 +269,75 @@ def _identified(docs: DataFrame, text: str, doc_id: str) -> DataFrame:
     return docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).cast("string").alias("text")).withColumn("uid", F.xxhash64("text"))
 
 
-def removals(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", window: int = WINDOW, gram: int = GRAM, shard: int = SHARD) -> DataFrame:
+def _hot(rows: DataFrame, key: str, crowd: int) -> Column:
+    """Whether ``key`` holds over ``crowd`` rows and a thousandth of all; fewer than a thousand keys do."""
+    limit = max(crowd, rows.count() // 1000)
+    keys = [r[0] for r in rows.groupBy(key).count().where(F.col("count") > limit).select(key).collect()]
+    return F.col(key).isin(keys) if keys else F.lit(False)
+
+
+def _one_of(hot: Column, *by: str) -> Column:
+    return F.when(hot, F.pmod(F.xxhash64(*by), F.lit(SALTS))).otherwise(0).cast("int")
+
+
+def _every(hot: Column) -> Column:
+    return F.explode(F.when(hot, F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0))))
+
+
+def _owners(d: DataFrame, found: DataFrame, hot: Column, window: int, base: str) -> DataFrame:
+    """anchor, context, owner, owner_uid, lo, hi: for each context the reference words that decide its windows."""
+    contexts = found.groupBy("anchor", "context", "several").agg(F.min(F.struct("doc_id", "uid", "lo", "size")).alias("o"), F.max("doc_id").alias("most"))
+    contexts = written(contexts.select("anchor", "context", "several", "o.*", "most"), f"{base}/contexts")
+    whole = contexts.where("not several").select("anchor", "context", F.col("doc_id").alias("owner"), F.col("uid").alias("owner_uid"), "lo", (F.col("lo") + F.col("size")).alias("hi"))
+
+    wanted = contexts.where("several").groupBy("doc_id", "uid").agg(F.collect_list(F.struct("lo", "size", "anchor", "context", "most")).alias("wanted"))
+    hashes = arrow_udf(_window_hashes(window), "array<array<bigint>>")
+    met = d.join(wanted, ["doc_id", "uid"]).select("doc_id", "uid", "wanted", hashes("text", "wanted").alias("h"))
+    each = met.select("doc_id", "uid", F.explode(F.arrays_zip("wanted", "h")).alias("x"))
+    each = written(each.select("doc_id", "uid", "x.wanted.anchor", "x.wanted.context", "x.wanted.lo", "x.wanted.most", "x.h"), f"{base}/windows")
+    each = each.select("doc_id", "uid", "anchor", "context", "lo", "most", F.posexplode("h").alias("i", "h"))
+    first = each.groupBy("anchor", "h").agg(F.min(F.struct("doc_id", "uid", (F.col("lo") + F.col("i")).alias("lo"))).alias("o"), F.max("most").alias("most"))
+    first = first.where("o.doc_id < most").select("anchor", "h", F.col("o.doc_id").alias("owner"), F.col("o.uid").alias("owner_uid"), "o.lo", _every(hot).alias("salt"))
+    asking = each.select("anchor", "context", "h", _one_of(hot, "context").alias("salt"))
+    single = asking.join(first, ["anchor", "h", "salt"]).select("anchor", "context", "owner", "owner_uid", "lo", (F.col("lo") + window).alias("hi"))
+    return whole.union(single)
+
+
+def removals(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", window: int = WINDOW, gram: int = GRAM, chunk: int = CHUNK, crowd: int = CROWD) -> DataFrame:
     """doc_id, uid (xxhash64 of the text), spans: array of (lo, hi) word ranges to remove, which may overlap."""
+    base = shared_folder(docs.sparkSession, "passages")
     d = _identified(docs, text, doc_id).where("doc_id is not null")
-    members = d.select("doc_id", "uid", "text").mapInArrow(_members(window, gram), _MEMBER_DDL)
-    shared = members.groupBy("anchor").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").select("anchor")
-    members = cut_lineage(members.join(shared, "anchor"))
-    contexts = members.groupBy("anchor", "context").agg(F.min(F.struct("doc_id", "uid", "pos", "back", "size")).alias("o"))
-    contexts = cut_lineage(contexts.select("anchor", "context", F.col("o.doc_id").alias("first"), F.col("o.uid").alias("uid"), (F.col("o.pos") - F.col("o.back")).alias("lo"), F.col("o.size").alias("size")))
-    several = contexts.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1")
-
-    unclear = contexts.join(several, "anchor")
-    wanted = unclear.groupBy(F.col("first").alias("doc_id"), "uid").agg(F.collect_list(F.struct("lo", "size", "anchor", "context", "n")).alias("wanted"))
-    cut = arrow_udf(_cut_contexts, "array<binary>")
-    met = d.join(wanted, ["doc_id", "uid"]).select("doc_id", "wanted", cut("text", "wanted").alias("pieces"))
-    each = met.select("doc_id", F.explode(F.arrays_zip("wanted", "pieces")).alias("x"))
-    each = each.select(F.col("x.wanted.anchor").alias("anchor"), F.col("x.wanted.context").alias("context"), F.col("doc_id").alias("first"), F.col("x.pieces").alias("words"), F.col("x.wanted.n").alias("n"))
-    each = cut_lineage(each)
-
-    small = each.where(F.col("n") <= shard).select("anchor", "context", "first", "words").repartition("anchor").sortWithinPartitions("anchor", "first", "context")
-    by_automaton = small.mapInArrow(_shards(window), _FIRSTS_DDL)
-    hashes = arrow_udf(_window_hashes(window), "array<bigint>")
-    large = each.where(F.col("n") > shard).select("anchor", "context", "first", F.posexplode(hashes("words")).alias("i", "h"))
-    least = large.groupBy("anchor", "h").agg(F.min("first").alias("least"))
-    by_window = large.join(least, ["anchor", "h"]).groupBy("anchor", "context").agg(F.sort_array(F.collect_set(F.struct("i", "least"))).alias("x")).select("anchor", "context", F.col("x.least").alias("firsts"))
-    solved = by_automaton.union(by_window)
-
-    verdicts = contexts.select("anchor", "context", "first").join(solved, ["anchor", "context"], "left")
-    judged = members.join(verdicts, ["anchor", "context"])
-    lo = F.col("pos") - F.col("back")
-    whole = F.when(F.col("first") < F.col("doc_id"), F.array(F.struct(lo.alias("lo"), (lo + F.col("size")).alias("hi"))))
-    hit = F.filter(F.transform("firsts", lambda x, i: F.when(x < F.col("doc_id"), i)), lambda i: i.isNotNull())
-    parts = F.transform(hit, lambda i: F.struct((lo + i).alias("lo"), (lo + i + window).alias("hi")))
-    spans = judged.select("doc_id", "uid", F.when(F.col("firsts").isNull(), whole).otherwise(parts).alias("spans")).where("size(spans) > 0")
-    return spans.groupBy("doc_id", "uid").agg(F.flatten(F.collect_list("spans")).alias("spans"))
+    members = written(d.select("doc_id", "uid", "text").mapInArrow(_members(window, gram), _MEMBER_DDL), f"{base}/members")
+    hot = _hot(members, "anchor", crowd)
+    shared = members.groupBy("anchor").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most"), (F.min("context") != F.max("context")).alias("several"))
+    shared = shared.where("least < most").select("anchor", "several", _every(hot).alias("salt"))
+    found = members.withColumn("salt", _one_of(hot, "doc_id", "uid", "lo")).join(shared, ["anchor", "salt"]).drop("salt")
+    found = written(found, f"{base}/found")
+    discard(docs.sparkSession, f"{base}/members")
+
+    owners = written(_owners(d, found, hot, window, base), f"{base}/owners").withColumn("chunk", F.floor(F.col("lo") / chunk).cast("int"))
+    routes = owners.select("anchor", "context", "owner", "owner_uid", "chunk").distinct().withColumn("salt", _every(hot))
+    span = F.struct("lo", (F.col("lo") + F.col("size")).alias("hi"))
+    readers = found.withColumn("salt", _one_of(hot, "doc_id", "uid", "lo")).join(routes, ["anchor", "context", "salt"]).where("owner < doc_id")
+    readers = readers.groupBy("doc_id", "uid", "owner", "owner_uid", "chunk").agg(F.collect_list(span).alias("spans"))
+    readers = written(readers.withColumn("shard", F.xxhash64("owner", "owner_uid", "chunk")), f"{base}/readers")
+    crowded = _hot(readers, "shard", crowd)
+
+    key = ["shard", "owner", "owner_uid", "chunk"]
+    asked = readers.select("doc_id", "uid", F.struct(*key, F.lit(1).alias("kind"), "spans").alias("r"))
+    own = owners.select("owner", "owner_uid", "chunk", "lo", "hi").distinct().groupBy("owner", "owner_uid", "chunk").agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
+    own = own.select(F.col("owner").alias("doc_id"), F.col("owner_uid").alias("uid"), F.xxhash64("owner", "owner_uid", "chunk").alias("shard"), "owner", "owner_uid", "chunk", "spans")
+    given = own.select("doc_id", "uid", F.struct(*key, F.lit(0).alias("kind"), "spans").alias("r"))
+    wanted = asked.union(given).groupBy("doc_id", "uid").agg(F.collect_list("r").alias("wanted"))
+
+    cut = arrow_udf(_cut, "array<binary>")
+    met = d.join(wanted, ["doc_id", "uid"]).select("doc_id", "uid", "wanted", cut("text", "wanted").alias("pieces"))
+    each = met.select("doc_id", "uid", F.explode(F.arrays_zip("wanted", "pieces")).alias("x"))
+    each = each.select(*(f"x.wanted.{c}" for c in (*key, "kind")), "doc_id", "uid", "x.pieces")
+    ways = F.when(F.col("kind") == 0, F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(_one_of(F.lit(True), "doc_id", "uid")))
+    dealt = each.withColumn("way", F.explode(F.when(crowded, ways).otherwise(F.array(F.lit(0)))))
+    shards = dealt.repartition(*key, "way").sortWithinPartitions(*key, "way", "kind")
+    return shards.select(*key, "way", "kind", "doc_id", "uid", "pieces").mapInArrow(_streamed(window), _REMOVED_DDL).groupBy("doc_id", "uid").agg(F.flatten(F.collect_list("spans")).alias("spans"))
 
 
 def _strip(text: pa.Array, spans: pa.Array) -> pa.Array:
