@@ -28,7 +28,7 @@ def slow_strip(rows, window=50):
     return out
 
 
-@pytest.mark.parametrize("crowd, chunk", [(1, 7), (3, 60), (10_000, 20_000)])
+@pytest.mark.parametrize("crowd, chunk", [(1, 7), (3, 60), (1000, 20_000)])
 def test_substring_removal_against_brute_force(spark, crowd, chunk):
     rng = random.Random(crowd)
     vocab = [f"w{i}" for i in range(300)]

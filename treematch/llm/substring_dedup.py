@@ -38,7 +38,7 @@ from pyspark.sql.functions import arrow_udf
 from .common import discard, shared_folder, words_of, written
 
 WINDOW, GRAM, CHUNK = 50, 25, 20_000
-SALTS, CROWD = 64, 10_000
+SALTS, CROWD = 64, 1000
 _KEPT_WORDS = 300_000
 _BASE = 0x9E3779B97F4A7C15
 _POWERS = [np.array([1], np.uint64), np.array([1], np.uint64)]
@@ -284,7 +284,7 @@ def _every(hot: Column) -> Column:
     return F.explode(F.when(hot, F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0))))
 
 
-def _owners(d: DataFrame, found: DataFrame, hot: Column, window: int, base: str) -> DataFrame:
+def _owners(d: DataFrame, found: DataFrame, window: int, crowd: int, base: str) -> DataFrame:
     """anchor, context, owner, owner_uid, lo, hi: for each context the reference words that decide its windows."""
     contexts = found.groupBy("anchor", "context", "several").agg(F.min(F.struct("doc_id", "uid", "lo", "size")).alias("o"), F.max("doc_id").alias("most"))
     contexts = written(contexts.select("anchor", "context", "several", "o.*", "most"), f"{base}/contexts")
@@ -296,6 +296,7 @@ def _owners(d: DataFrame, found: DataFrame, hot: Column, window: int, base: str)
     each = met.select("doc_id", "uid", F.explode(F.arrays_zip("wanted", "h")).alias("x"))
     each = written(each.select("doc_id", "uid", "x.wanted.anchor", "x.wanted.context", "x.wanted.lo", "x.wanted.most", "x.h"), f"{base}/windows")
     each = each.select("doc_id", "uid", "anchor", "context", "lo", "most", F.posexplode("h").alias("i", "h"))
+    hot = _hot(each, "h", crowd)
     first = each.groupBy("anchor", "h").agg(F.min(F.struct("doc_id", "uid", (F.col("lo") + F.col("i")).alias("lo"))).alias("o"), F.max("most").alias("most"))
     first = first.where("o.doc_id < most").select("anchor", "h", F.col("o.doc_id").alias("owner"), F.col("o.uid").alias("owner_uid"), "o.lo", _every(hot).alias("salt"))
     asking = each.select("anchor", "context", "h", _one_of(hot, "context").alias("salt"))
@@ -315,7 +316,8 @@ def removals(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", window
     found = written(found, f"{base}/found")
     discard(docs.sparkSession, f"{base}/members")
 
-    owners = written(_owners(d, found, hot, window, base), f"{base}/owners").withColumn("chunk", F.floor(F.col("lo") / chunk).cast("int"))
+    owners = written(_owners(d, found, window, crowd, base), f"{base}/owners").withColumn("chunk", F.floor(F.col("lo") / chunk).cast("int"))
+    hot = _hot(found, "context", crowd)
     routes = owners.select("anchor", "context", "owner", "owner_uid", "chunk").distinct().withColumn("salt", _every(hot))
     span = F.struct("lo", (F.col("lo") + F.col("size")).alias("hi"))
     readers = found.withColumn("salt", _one_of(hot, "doc_id", "uid", "lo")).join(routes, ["anchor", "context", "salt"]).where("owner < doc_id")
