@@ -1,4 +1,5 @@
 import random
+import time
 
 import pytest
 
@@ -225,6 +226,17 @@ def test_rescans_grow_on_nested_data():
     assert multi["elements_read"] > 10 * sweep["elements_read"]
 
 
+def test_rescans_of_wide_lists_do_not_step():
+    k = 30_000  # an A over k times B, each with one C: a single mark reads the earlier Cs again for every B
+    start, s = time.monotonic(), path("A", "B", "C").shape()
+    left = list(range(2, 3 * k + 2, 3))
+    lists = [Elements([1], [3 * k + 2], [1]), Elements(left, [x + 2 for x in left], [2] * k), Elements([x + 1 for x in left], [x + 1 for x in left], [3] * k)]
+    single = Counters()
+    assert list(path_mpm(s, lists, single, "single")) == [(0, i, i) for i in range(k)]
+    assert single["elements_read"] == 1 + k + k * (k + 1) // 2 + k - 1
+    assert time.monotonic() - start < 20
+
+
 def test_index_reads_less_than_the_input_on_selective_twigs():
     parts = ["B(" + "B," * 40 + "B)"] * 30 + ["A(B(C))"] + ["C(C,C)"] * 60
     rows = tree_of("R(" + ",".join(parts) + ")")
