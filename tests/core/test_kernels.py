@@ -5,7 +5,7 @@ import pytest
 
 from treematch.operators.lists import INF, Counters, Elements, SegmentCursor, SegmentTree
 from treematch.operators.rescans import mpm_join, path_mpm, stack_join
-from treematch.operators.sweeps import merge_branches, path_branches, path_sweep, twig_branches, twig_by_paths, twig_sweep, useless_solutions
+from treematch.operators.sweeps import counted_merge, merge_branches, path_branches, path_sweep, twig_branches, twig_by_paths, twig_sweep, useless_solutions
 from treematch.plans.pattern import ANY_DEPTH, CHILD, DESCENDANT, Edge, Shape, node, parse_twig, path
 
 
@@ -237,6 +237,21 @@ def test_rescans_of_wide_lists_do_not_step():
     assert time.monotonic() - start < 20
 
 
+def test_merges_are_counted_without_meeting():
+    k = 20_000  # an A over k B and k C, but no D: the first two branches meet k * k times, the third never
+    start, s = time.monotonic(), parse_twig("//A[.//B][.//C]//D").shape()
+    solved = {1: [(0, i) for i in range(k)], 2: [(0, i) for i in range(k)], 3: [(1, 0)]}
+    counters = Counters()
+    assert list(merge_branches(s, solved, counters)) == [] and counters["merged_rows"] == k * k
+    assert counted_merge(s, solved, Counters()) == (0, 2 * k + 1)
+    solved[3] = [(0, i) for i in range(k)]
+    counters = Counters()
+    assert counted_merge(s, solved, counters) == (k**3, 0) and counters["merged_rows"] == k**2 + k**3
+    wide = {q: [(0, i) for i in range(3 * 10**6)] for q in (1, 2, 3)}
+    assert counted_merge(s, wide, Counters()) == (27 * 10**18, 0)  # more than 64 bits hold
+    assert time.monotonic() - start < 60
+
+
 def test_index_reads_less_than_the_input_on_selective_twigs():
     parts = ["B(" + "B," * 40 + "B)"] * 30 + ["A(B(C))"] + ["C(C,C)"] * 60
     rows = tree_of("R(" + ",".join(parts) + ")")
