@@ -234,6 +234,14 @@ def test_match_gives_or_refuses_every_output(spark):
     nodes.unpersist()
 
 
+def test_binary_plans_tell_nodes_of_one_ref_apart(spark):
+    codes = [(1, 20, 1, "A", 9), (2, 5, 2, "B", 7), (3, 4, 3, "C", 1), (6, 9, 2, "B", 7), (7, 8, 3, "C", 2), (10, 13, 2, "B", 7), (11, 12, 3, "C", 2)]
+    nodes = shred.as_nodes(spark.createDataFrame([(1, *c) for c in codes], "doc_id bigint, left bigint, right bigint, level int, label string, ref bigint"))
+    want = [(9, 7, 1, 1), (9, 7, 2, 1), (9, 7, 2, 1)]
+    for impl in ("stack", "stack_anc", "mpm", "range", "cogroup"):
+        assert rows(match(nodes, path("A", "B", "C"), "binary", impl=impl)) == want, impl
+
+
 def test_attribute_steps(spark):
     pages = spark.createDataFrame([(1, '<html lang="en"><p id="a">x</p><p>y</p></html>'), (2, '<html lang="de"><p>x</p></html>'), (3, "<html><p>z</p></html>")], "page_id bigint, html string")
     nodes = shred.html_nodes(pages)
