@@ -242,6 +242,18 @@ def test_binary_plans_tell_nodes_of_one_ref_apart(spark):
         assert rows(match(nodes, path("A", "B", "C"), "binary", impl=impl)) == want, impl
 
 
+def test_containment_joins_have_no_document_as_key(spark):
+    n = 400_000  # A over n / 2 B, each over one C: joined by document alone, n * n / 4 pairs of B and C would be tried
+    b = spark.range(n // 2).select((F.col("id") * 4 + 2).alias("left"), (F.col("id") * 4 + 5).alias("right"), F.lit(2).alias("level"), F.lit("B").alias("label"))
+    nodes = b.union(b.select(F.col("left") + 1, F.col("right") - 1, F.lit(3), F.lit("C"))).union(spark.createDataFrame([(1, 2 * n + 2, 1, "A")], b.schema))
+    nodes = shred.as_nodes(nodes.withColumn("doc_id", F.lit(0)))
+    for method, options in (("brute", {}), ("binary", {"impl": "range"})):
+        for p in (path("B", "C"), path("A", "C")):
+            found = match(nodes, p, method, **options)
+            assert found.count() == found.distinct().count() == n // 2
+        assert any("__bin" in x for x in plan_of(match(nodes, path("B", "C"), method, **options)))
+
+
 def test_attribute_steps(spark):
     pages = spark.createDataFrame([(1, '<html lang="en"><p id="a">x</p><p>y</p></html>'), (2, '<html lang="de"><p>x</p></html>'), (3, "<html><p>z</p></html>")], "page_id bigint, html string")
     nodes = shred.html_nodes(pages)
