@@ -1,10 +1,11 @@
 import re
 
+import duckdb
 import pytest
 from pyspark.sql import functions as F
 
 from treematch import workloads as w
-from treematch.functions import following_sibling, follows, interval_case, is_child, is_desc
+from treematch.functions import following_sibling, follows, interval_case, is_child, is_desc, udfs
 from treematch.model import validate_nodes
 from treematch.operators import native
 from treematch.operators.run import segmented, streams
@@ -254,6 +255,37 @@ def test_containment_joins_have_no_document_as_key(spark):
         assert any("__bin" in x for x in plan_of(match(nodes, path("B", "C"), method, **options)))
 
 
+def against_sql(spark, folder, name):
+    """Rows of a query and of its SQL over the parquet files of a folder."""
+    q, o = w.registry()
+    con = duckdb.connect()
+    for f in folder.glob("*.parquet"):
+        con.execute(f"CREATE VIEW {f.stem} AS SELECT * FROM '{f}{'/*.parquet' if f.is_dir() else ''}'")
+    df, cur = q[name](spark, str(folder)), con.execute(o[name])
+    names = [c[0] for c in cur.description]
+    assert df.columns == names
+    return sorted(map(tuple, df.collect()), key=repr), sorted(cur.fetchall(), key=repr)
+
+
+def test_words_beyond_the_slice_of_the_sql(spark, tmp_path):
+    texts = ["a b c\n" + " ".join(["word"] * 40), "", None, " ".join(["x"] * 25) + "\n" + " ".join(["y"] * 26)]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got, want = against_sql(spark, tmp_path, "nodes_text")
+    assert got == want and (0, "#word", 28, 4) in got
+    got, want = against_sql(spark, tmp_path, "nodes_text_whole")
+    assert got == want and (0, "#word", 43, 4) in got
+
+
+def test_entities_without_a_semicolon(spark, tmp_path):
+    html = ["a &amp; b &amp c", "&copy;&lt;&quot;&middot;", "&ampx; &am; &", None, "&amp;lt; &amp;amp;"]
+    spark.createDataFrame(list(enumerate(html)), "page_id bigint, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    got, want = against_sql(spark, tmp_path, "udf_entities")
+    assert got == want
+    bare = spark.createDataFrame([("&amp &lt; &#65; &#x42 &nosuch;",)], "t string")
+    assert bare.select(udfs.decode_entities(F.col("t"))).first()[0] == "& < A B &nosuch;"
+    assert bare.select(udfs.decode_entities(F.col("t"), closed=True)).first()[0] == "&amp < A &#x42 &nosuch;"
+
+
 def test_attribute_steps(spark):
     pages = spark.createDataFrame([(1, '<html lang="en"><p id="a">x</p><p>y</p></html>'), (2, '<html lang="de"><p>x</p></html>'), (3, "<html><p>z</p></html>")], "page_id bigint, html string")
     nodes = shred.html_nodes(pages)
