@@ -286,6 +286,21 @@ def test_entities_without_a_semicolon(spark, tmp_path):
     assert bare.select(udfs.decode_entities(F.col("t"), closed=True)).first()[0] == "&amp < A &#x42 &nosuch;"
 
 
+def test_worked_queries_read_the_parts(spark, tmp_path):
+    parts = [(7, "hot bolt", "LARGE", 20), (8, "large ring", "SMALL", 20), (9, "large bolt", "LARGE", 3), (10, None, "LARGE", None), (11, "hot", None, 20), (12, "hot bolt", "ECONOMY", 20)]
+    spark.createDataFrame(parts, "p_partkey bigint, p_name string, p_type string, p_size int").write.parquet(f"{tmp_path}/part.parquet")
+    found = {"title_path": [(7, 1), (9, 1), (10, 1)], "title_anywhere": [(10, 1), (7, 1), (8, 1), (9, 2)], "title_year": [(7, 1)], "title_author": [(7, 1)]}
+    for name, rows_ in found.items():
+        got, want = against_sql(spark, tmp_path, f"worked_{name}")
+        assert sorted(got) == sorted(want) == sorted(rows_), name
+
+
+def test_path_codes_of_the_orders(spark, tmp_path):
+    spark.createDataFrame([(0,), (12,), (900_000,)], "o_orderkey bigint").write.parquet(f"{tmp_path}/orders.parquet")
+    got, want = against_sql(spark, tmp_path, "udf_dewey")
+    assert got == want == [(0, 3, 0), (12, 3, 12), (900000, 3, 900000)]
+
+
 def test_attribute_steps(spark):
     pages = spark.createDataFrame([(1, '<html lang="en"><p id="a">x</p><p>y</p></html>'), (2, '<html lang="de"><p>x</p></html>'), (3, "<html><p>z</p></html>")], "page_id bigint, html string")
     nodes = shred.html_nodes(pages)
