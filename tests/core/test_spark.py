@@ -301,6 +301,16 @@ def test_path_codes_of_the_orders(spark, tmp_path):
     assert got == want == [(0, 3, 0), (12, 3, 12), (900000, 3, 900000)]
 
 
+def test_native_twigs_reduce_once_and_spread_hot_keys(spark, monkeypatch):
+    monkeypatch.setattr(native, "PAIRS", 4)  # nearly every A1 is hot then
+    nodes = w.heap(spark, SMALL, anc=True)
+    for text in ("//A1[.//A2]//A3", "//A1[.//A2[.//A3]//A4]//A5"):
+        p = parse_twig(text)
+        found = match(nodes, p, "native")
+        assert rows(found) == rows(match(nodes, p, "twig_sweep")) and found.count() > 0
+        assert not any("Window" in x or "Python" in x or "ArrowEval" in x for x in plan_of(found))
+
+
 def test_attribute_steps(spark):
     pages = spark.createDataFrame([(1, '<html lang="en"><p id="a">x</p><p>y</p></html>'), (2, '<html lang="de"><p>x</p></html>'), (3, "<html><p>z</p></html>")], "page_id bigint, html string")
     nodes = shred.html_nodes(pages)
