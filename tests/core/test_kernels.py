@@ -273,3 +273,35 @@ def test_parser():
     assert [m for _, m in [(n, c.mode) for n, c in parse_twig("//a[not(b)][optional(.//c)]").special_branches()]] == ["negated", "optional"]
     with pytest.raises(ValueError):
         parse_twig("//a[")
+
+
+def test_look_ahead_passes_lone_elements_at_once(monkeypatch):
+    """A thousand Bs before, and a thousand As beside, the only A that holds a B and a C: all are read, few one by one."""
+    from treematch.operators import lists as plain
+
+    steps, advance = [], plain.ListCursor.advance
+    monkeypatch.setattr(plain.ListCursor, "advance", lambda self: (steps.append(1), advance(self))[1])
+    shape = parse_twig("//A[.//B]//C").shape()
+    b = Elements([*range(2, 2002, 2), 5002], [*range(3, 2003, 2), 5003], [2] * 1000 + [3])
+    a = Elements([*range(2002, 4002, 2), 5001], [*range(2003, 4003, 2), 5006], [2] * 1001)
+    counters = Counters()
+    found = twig_branches(shape, [a, b, Elements([5004], [5005], [3])], counters)
+    assert found == {1: [(1000, 1000)], 2: [(1000, 0)]}
+    assert counters["elements_read"] == 2003 and counters["pushed"] == 3 and len(steps) < 10
+
+
+def test_heap_codes_place_once(monkeypatch):
+    """Codes of parents follow from those of their children: as many calls of searchsorted as one placing makes."""
+    import numpy as np
+    import pyarrow as pa
+
+    from treematch.sources import shred
+
+    calls, search = [], np.searchsorted
+    monkeypatch.setattr(shred.np, "searchsorted", lambda *x: (calls.append(1), search(*x))[1])
+    for n, k in ((1, 2), (14, 3), (1000, 2), (1000, 3)):
+        calls.clear()
+        made = shred._heap_codes(n, k, False)(pa.array(range(n))).to_pylist()
+        assert len(calls) == 1
+        assert [x["parent_left"] for x in made] == [None, *(made[(i - 1) // k]["left"] for i in range(1, n))]
+        assert all(x["anc"] == [] for x in made)
