@@ -234,6 +234,26 @@ def test_bpe_appends_and_edits(library):
     assert p.last[: len(before)] == before
 
 
+def test_bpe_keeps_pieces_met_again():
+    c = byte_bpe.Codec(byte_bpe.codec(byte_bpe.vocabulary_path(), _tokenizer_assets.PATTERN).vocabulary.ranks, _tokenizer_assets.PATTERN)
+    met, compute = [], c.vocabulary._ends
+    c.vocabulary._ends = lambda data: met.append(data) or compute(data)
+    texts = [f"q{chr(97 + i % 26)}{chr(97 + i // 26 % 26)}x{chr(97 + i // 676 % 26)}{chr(97 + i // 17576 % 26)}z" for i in range(75_000)]
+    first = [c.piece(t) for t in texts]
+    once = len(met)
+    assert [c.piece(t) for t in texts] == first and len(met) == once
+
+
+def test_bpe_borders_forgotten_are_learned_again(library):
+    v = byte_bpe.Codec(byte_bpe.codec(byte_bpe.vocabulary_path(), _tokenizer_assets.PATTERN).vocabulary.ranks, _tokenizer_assets.PATTERN).vocabulary
+    data = b" theatre of inerearely under" * 3
+    want = v.last_tokens(data)
+    assert v._known and sum(map(len, v._after)) == v._known
+    v._known = 1 << 30
+    assert v.last_tokens(data + b" x")[: len(want)] == want and sum(map(len, v._after)) == v._known < 1000
+    assert byte_bpe.PrefixTable(v, data).tokens() == library._encode_single_piece(data)
+
+
 def test_bpe_digests(spark, library):
     d = docs(spark, [None, "", "Hello world", "x " * 1000], extra=True)
     for r in byte_bpe.digests(d).collect():
