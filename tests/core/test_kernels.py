@@ -1,11 +1,14 @@
+import math
 import random
 import time
 
+import numpy as np
+import pyarrow as pa
 import pytest
 
 from treematch.operators.lists import INF, Counters, Elements, SegmentCursor, SegmentTree
 from treematch.operators.rescans import mpm_join, path_mpm, stack_join
-from treematch.operators.sweeps import counted_merge, merge_branches, path_branches, path_sweep, twig_branches, twig_by_paths, twig_sweep, useless_solutions
+from treematch.operators.sweeps import counted_merge, counted_paths, merge_branches, path_branches, path_sweep, twig_branches, twig_by_paths, twig_sweep, useless_solutions
 from treematch.plans.pattern import ANY_DEPTH, CHILD, DESCENDANT, Edge, Shape, node, parse_twig, path
 
 
@@ -305,3 +308,53 @@ def test_heap_codes_place_once(monkeypatch):
         assert len(calls) == 1
         assert [x["parent_left"] for x in made] == [None, *(made[(i - 1) // k]["left"] for i in range(1, n))]
         assert all(x["anc"] == [] for x in made)
+
+
+def arrays(lists):
+    return [Elements(*(np.asarray(getattr(x, f), np.int64) for f in ("left", "right", "level"))) for x in lists]
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_counts_of_paths_equal_those_of_sweeps(seed):
+    rng = random.Random(seed)
+    for _ in range(150):
+        shape, lists = random_case(rng)[:2]
+        swept, counted = Counters(), Counters()
+        answers, useless = counted_merge(shape, path_branches(shape, lists, swept), swept)
+        assert counted_paths(shape, arrays(lists), counted) == (answers, useless) and counted == swept
+
+
+def test_counts_of_paths_pass_64_bits():
+    n = 3_000
+    rows = [(i, 2 * n - i, i + 1, "A") for i in range(n)]
+    shape = parse_twig("//A[.//A//A//A//A//A//A//A][.//A//A//A//A//A//A]//A//A").shape()
+    lists = arrays([elements(rows, "A")] * len(shape.names))
+    ways = lambda k: [math.comb(n - 1 - i, k) for i in range(n)]
+    want = sum(a * b * c for a, b, c in zip(ways(7), ways(6), ways(2)))
+    assert want > 1 << 128 and counted_paths(shape, lists, Counters())[0] == want
+
+
+def test_paths_are_counted_without_sweeps(monkeypatch):
+    """Statistics and counts by paths run no sweep a branch and make no solution."""
+    from treematch.operators import run, sweeps
+
+    shape = parse_twig("//A[.//B]//C").shape()
+    rows = tree_of("A(B,C,A(C))")
+    left, right, level, mask = np.array([(*r[:3], 1 << "ABC".index(r[3])) for r in sorted(rows)], np.int64).T
+    batch = pa.RecordBatch.from_arrays([pa.array(x) for x in (left * 0, left, right, level, mask, left)], ["doc_id", "left", "right", "level", "qmask", "ref"])
+    want = run._kernel(shape, "twig_by_paths", "tuples", {}, 1, False)[0]([batch])
+    want = sum(b.num_rows for b in want)
+    monkeypatch.delattr(sweeps, "path_branches")
+    for output in ("count", "stats"):
+        (got,) = run._kernel(shape, "twig_by_paths", output, {}, 1, False)[0]([batch])
+        got = got.to_pylist()
+        assert want == 2 and (got[0]["n"] if output == "count" else {r["counter"]: r["value"] for r in got}["answers"]) == want
+
+
+def test_heap_codes_place_shared_ancestors_once(monkeypatch):
+    from treematch.sources import shred
+
+    placed, clip = [], np.clip
+    monkeypatch.setattr(shred.np, "clip", lambda x, *a: (placed.append(np.size(x)), clip(x, *a))[1])
+    shred._heap_codes(1 << 16, 2, False)(pa.array(range(1 << 15, (1 << 15) + 10_000)))
+    assert sum(placed) < 5 * 10_000  # at one size a level and node these were 15 times as many

@@ -316,3 +316,33 @@ def test_attribute_steps(spark):
     nodes = shred.html_nodes(pages)
     count = lambda t: match(nodes, parse_twig(t)).count()
     assert (count("//html[@lang='en']//p"), count("//html[@lang]//p"), count("//p[@id='a']"), count("//p/@id")) == (2, 3, 1, 1)
+
+
+def test_labels_are_computed_once_a_use(spark):
+    """A pattern of labels is one look-up, so the label's expression stands in the filter and in the mask, not in each test."""
+    from treematch.operators import run
+
+    nodes = w.heap(spark, "/root/testdata/sf0.001", 2, 10)
+    for pattern in (w.labels_path(8), parse_twig("//A1[.//A2]//A1")):
+        tagged = streams(nodes, pattern)
+        plan = tagged._jdf.queryExecution().optimizedPlan().toString()
+        assert len(re.findall(r"element_at\(\[A1", plan)) <= 2
+        bare = parse_twig("//A1").nodes()[0].test
+        tests = [n.test() for n in pattern.nodes()]
+        want = sum((F.when(t, 1 << q).otherwise(0) for q, t in enumerate(tests)), F.lit(0))
+        assert bare.label == "A1" and nodes.where(want != run._masks(pattern)).count() == 0
+    odd = spark.createDataFrame([("A1",), (None,), ("",), ("B",)], "label string").select(run._masks(parse_twig("//A1[.//A2]//A1")).alias("m"))
+    assert [r.m for r in odd.collect()] == [5, 0, 0, 0]
+    values = spark.createDataFrame([(v,) for v in (0, 9, 10, -3, None)], "v bigint").select(shred.modulo_label("v", 10).alias("l"))
+    assert [r.l for r in values.collect()] == ["A1", "A10", "A1", "A-2", None]
+
+
+def test_subtrees_of_large_ids(spark):
+    def climb(x):
+        while x > 3:
+            x = (x - 1) // 3
+        return x
+
+    ids = [*range(200), *((3**h - 1) // 2 + d for h in range(2, 40) for d in (-1, 0, 1)), (1 << 63) - 1]
+    got = spark.createDataFrame([(i,) for i in ids], "i bigint").select(w._top("i").alias("t")).collect()
+    assert [r.t for r in got] == [climb(i) for i in ids]
